@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from .mixing import op2_mix_sources
+from .packing import op5_pack_best_fit
 from .quality import op9_quality_votes
 
 QUERIES = {
+    "op2_mix_sources": op2_mix_sources,
+    "op5_pack_best_fit": op5_pack_best_fit,
     "op9_quality_votes": op9_quality_votes,
 }
 
