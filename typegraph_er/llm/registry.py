@@ -5,10 +5,14 @@ from __future__ import annotations
 from .mixing import op2_mix_sources
 from .packing import op5_pack_best_fit
 from .quality import op9_quality_votes
+from .secrets import op7_secret_formats
+from .urls import op8_url_rules
 
 QUERIES = {
     "op2_mix_sources": op2_mix_sources,
     "op5_pack_best_fit": op5_pack_best_fit,
+    "op7_secret_formats": op7_secret_formats,
+    "op8_url_rules": op8_url_rules,
     "op9_quality_votes": op9_quality_votes,
 }
 
