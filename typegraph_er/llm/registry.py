@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .minhash import op3_minhash
 from .mixing import op2_mix_sources
 from .packing import op5_pack_best_fit
 from .quality import op9_quality_votes
@@ -10,6 +11,7 @@ from .urls import op8_url_rules
 
 QUERIES = {
     "op2_mix_sources": op2_mix_sources,
+    "op3_minhash": op3_minhash,
     "op5_pack_best_fit": op5_pack_best_fit,
     "op7_secret_formats": op7_secret_formats,
     "op8_url_rules": op8_url_rules,
