@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .embeddings import op1_embedding_codes
 from .minhash import op3_minhash
 from .mixing import op2_mix_sources
 from .packing import op5_pack_best_fit
@@ -10,6 +11,7 @@ from .secrets import op7_secret_formats
 from .urls import op8_url_rules
 
 QUERIES = {
+    "op1_embedding_codes": op1_embedding_codes,
     "op2_mix_sources": op2_mix_sources,
     "op3_minhash": op3_minhash,
     "op5_pack_best_fit": op5_pack_best_fit,
