@@ -8,12 +8,14 @@ from .mixing import op2_mix_sources
 from .packing import op5_pack_best_fit
 from .quality import op9_quality_votes
 from .secrets import op7_secret_formats
+from .substrings import op4_recompression
 from .urls import op8_url_rules
 
 QUERIES = {
     "op1_embedding_codes": op1_embedding_codes,
     "op2_mix_sources": op2_mix_sources,
     "op3_minhash": op3_minhash,
+    "op4_recompression": op4_recompression,
     "op5_pack_best_fit": op5_pack_best_fit,
     "op7_secret_formats": op7_secret_formats,
     "op8_url_rules": op8_url_rules,
