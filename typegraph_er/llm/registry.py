@@ -6,6 +6,7 @@ from .embeddings import op1_embedding_codes
 from .minhash import op3_minhash
 from .mixing import op2_mix_sources
 from .packing import op5_pack_best_fit
+from .pages import op10_wrapper_induction
 from .quality import op9_quality_votes
 from .secrets import op7_secret_formats
 from .substrings import op4_recompression
@@ -20,6 +21,7 @@ QUERIES = {
     "op7_secret_formats": op7_secret_formats,
     "op8_url_rules": op8_url_rules,
     "op9_quality_votes": op9_quality_votes,
+    "op10_wrapper_induction": op10_wrapper_induction,
 }
 
 SQL: dict[str, str] = {}
