@@ -74,7 +74,7 @@ def fixed_start(g: TypedGraph, p: dict[str, int], cfg: SolveConfig = SolveConfig
     """Memberships over p[t] super nodes for each type, for summarize_fixed: dense in p, so p must be small."""
     v = g.vertices.select(F.col("vtype").alias("t"), F.col("vid").alias("x")).distinct()
     many = F.create_map(*[e for t, n in p.items() for e in (F.lit(t), F.lit(n))])
-    m = v.withColumn("c", F.explode(F.sequence(F.lit(0), many[F.col("t")] - 1)).cast("long"))
+    m = v.withColumn("c", F.explode(F.sequence(F.lit(0).cast("long"), (many[F.col("t")] - 1).cast("long"))))
     m = m.select("t", "x", "c", start_value(F.col("x"), F.col("c")).alias("v"))
     return normalised(m) if cfg.normalize in ("row", "round") else m
 
