@@ -50,6 +50,7 @@ def _jaro(a: str, b: str) -> float:
     n, m = len(a), len(b)
     if not n or not m:
         return 0.0
+    a, b, n, m = b, a, m, n  # the second text leads, which settles ties as other engines do
     reach = max(max(n, m) // 2 - 1, 0)
     used, hits = [False] * m, []
     for i, c in enumerate(a):
@@ -65,15 +66,15 @@ def _jaro(a: str, b: str) -> float:
     return (k / n + k / m + (k - moved) / k) / 3
 
 
-@F.pandas_udf("double")
-def jaro(a: pd.Series, b: pd.Series) -> pd.Series:
+def _jaros(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([None if x is None or y is None else _jaro(x, y) for x, y in zip(a, b)], dtype="float64")
 
 
-@F.pandas_udf("double")
-def jaro_winkler(a: pd.Series, b: pd.Series) -> pd.Series:
-    """Prefix of four characters at most, factor 0.1."""
+def jaro(a: Column, b: Column) -> Column:
+    return F.pandas_udf(_jaros, "double")(a, b)
 
+
+def _jaro_winklers(a: pd.Series, b: pd.Series) -> pd.Series:
     def one(x, y):
         if x is None or y is None:
             return None
@@ -85,6 +86,11 @@ def jaro_winkler(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(x, y) for x, y in zip(a, b)], dtype="float64")
 
 
+def jaro_winkler(a: Column, b: Column) -> Column:
+    """Jaro, raised by 0.1 for each equal leading character, four at most, where it exceeds 0.7."""
+    return F.pandas_udf(_jaro_winklers, "double")(a, b)
+
+
 def edit(a: Column, b: Column, least: float = 0.0) -> Column:
     """Normalised Levenshtein; results below `least` are 0."""
     size = F.greatest(F.length(a), F.length(b))

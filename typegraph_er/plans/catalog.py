@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import star
+from . import citations, others, products, star
 
-QUERIES: dict = dict(star.QUERIES)
-SQL: dict[str, str] = dict(star.SQL)
+QUERIES: dict = {**products.QUERIES, **citations.QUERIES, **star.QUERIES, **others.QUERIES}
+SQL: dict[str, str] = {**products.SQL, **citations.SQL, **star.SQL, **others.SQL}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return star.m8_joint(spark, sf_dir)
+    """Entities of the product workload."""
+    return products.m15_entities(spark, sf_dir)
