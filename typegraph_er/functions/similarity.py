@@ -62,7 +62,7 @@ def _jaro(a: str, b: str) -> float:
     k = len(hits)
     if not k:
         return 0.0
-    moved = sum(x != y for x, y in zip(hits, (c for c, u in zip(b, used) if u))) / 2
+    moved = sum(x != y for x, y in zip(hits, (c for c, u in zip(b, used) if u))) // 2  # whole transpositions
     return (k / n + k / m + (k - moved) / k) / 3
 
 
