@@ -2,49 +2,105 @@
 
 from __future__ import annotations
 
+import os
+import re
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.scratch import cut
 from .common import batch, table
 
-#: White space at which the tokenizer always parts words; other separators stay inside a chunk.
-BREAKS = str.maketrans({c: " " for c in "\n\t\r"})
-
 PIECES = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64())])
 PIECES_SQL = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
-class Encoder(dict):
-    """Chunk of text -> its ids as little-endian unsigned 32-bit bytes, remembered up to a bound.
+#: Chunks that need no Unicode normalisation and keep their length in lower case.
+PLAIN = re.compile("[!-~\xa1-\u012f\u0131-\u024f]+")
+#: The tokenizer's own split into words; fixed by its vocabulary file.
+SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+
+
+def byte_letters() -> dict[int, str]:
+    """The printable character that stands for each byte in a byte-level vocabulary."""
+    plain = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(rest)}
+
+
+class Memory(dict):
+    """A bounded memory in two generations: when the newer one is full it becomes the older one, so frequent keys stay."""
+
+    def __init__(self, most: int):
+        super().__init__()
+        self.most, self.old = most, {}
+
+    def __missing__(self, key):
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
+        if len(self) >= self.most:
+            self.old = dict(self)
+            self.clear()
+        self[key] = value
+        return value
+
+
+class Words(Memory):
+    """Lower-case word -> its ids as little-endian unsigned 32-bit bytes."""
+
+    def __init__(self, model, most: int):
+        super().__init__(most)
+        self.model, self.letters = model, byte_letters()
+
+    def make(self, word: str) -> bytes:
+        spelled = word if word.isascii() else "".join(map(self.letters.__getitem__, word.encode()))
+        return b"".join([t.id.to_bytes(4, "little") for t in self.model.tokenize(spelled)])
+
+
+class Encoder(Memory):
+    """Chunk of text between spaces -> its ids as bytes.
 
     The tokenizer drops white space before it looks for words, so a text's ids are its
-    chunks' ids in order.
+    chunks' ids in order. Plain chunks are split here and looked up word by word; any other
+    chunk, and one that may hold a special token, goes through the whole tokenizer.
     """
 
     def __init__(self, path: str, most: int = 150_000):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # the task's own core only
         from tokenizers import Tokenizer
 
-        super().__init__()
-        self.tokenizer, self.most = Tokenizer.from_file(path), most
+        super().__init__(most)
+        self.tokenizer = Tokenizer.from_file(path)
+        self.words = Words(self.tokenizer.model, most)
+
+    def make(self, chunk: str) -> bytes:
+        if chunk.isalpha() and PLAIN.fullmatch(chunk):
+            return self.words[chunk.lower()]
+        if PLAIN.fullmatch(chunk) and "<|" not in chunk:
+            return b"".join(map(self.words.__getitem__, SPLIT.findall(chunk.lower())))
+        return np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
     def ids(self, text: str, end: int) -> bytes:
-        chunks = text.translate(BREAKS).split(" ") if len(text) < 1 << 24 else text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
-        new = [c for c in dict.fromkeys(chunks) if c not in self]
-        if new:
-            if len(self) + len(new) > self.most:
-                self.clear()
-                new = list(dict.fromkeys(chunks))
-            for c, e in zip(new, self.tokenizer.encode_batch(new, add_special_tokens=False)):
-                self[c] = np.array(e.ids, dtype="<u4").tobytes()
+        chunks = text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
         return b"".join(map(self.__getitem__, chunks)) + end.to_bytes(4, "little")
 
 
+_ENCODERS: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """One encoder for each worker process: its memory outlives a task."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = Encoder(path)
+    return _ENCODERS[path]
+
+
 def default_tokenizer() -> str:
     from typegraph_er import _tokenizer_assets
 
@@ -55,11 +111,11 @@ def pieces(docs: DataFrame, size: int = 4096, end: int = 1, tokenizer: str | Non
     """Pieces of every document: ids, then the end id; only longer ones are cut, every size ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(tokenizer or default_tokenizer())
+        ids_of = encoder(tokenizer or default_tokenizer()).ids
         for b in batches:
             rows = []
             for key_, text_ in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                ids = encoder.ids(text_ or "", end)
+                ids = ids_of(text_ or "", end)
                 n = len(ids) // 4
                 rows += [(key_, i, s, min(size, n - s), zlib.crc32(ids[4 * s : 4 * (s + size)])) for i, s in enumerate(range(0, n, size))]
             yield batch(PIECES, *(zip(*rows) if rows else [[]] * 5))
