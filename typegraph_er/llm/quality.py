@@ -172,9 +172,10 @@ def filter_documents(docs: DataFrame, text: str = "text", cut_at: float = 0.5) -
     """The rows of docs that stay, with docs' own columns. Null or empty text never stays."""
     prefix = "__q_"
     names = list(docs.columns)
-    featured = with_features(docs, text, prefix)
     model = fit(with_features(docs.select(text), text, prefix), prefix)
-    return featured.where(kept(model, cut_at, prefix)).select(*names)
+    # a filter is not pushed below a row number, so features are made once a row and not once a use
+    featured = with_features(docs, text, prefix).withColumn(f"{prefix}row", F.monotonically_increasing_id())
+    return featured.where((F.col(f"{prefix}row") >= 0) & kept(model, cut_at, prefix)).select(*names)
 
 
 def op9_quality_votes(spark: SparkSession, sf_dir: str) -> DataFrame:
