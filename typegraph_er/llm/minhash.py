@@ -9,6 +9,7 @@ copy and not a row a pair.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -51,36 +52,45 @@ def superminhash(sets: list[np.ndarray], slots: int, seed: int = 1) -> np.ndarra
     flat = out.reshape(-1)
     item = np.concatenate(sets)
     owner = np.repeat(np.arange(len(sets)), sizes)
-    perm = None
+    perm, places, values = None, [], []  # swaps so far: where a value went and which; then whole permutations
     for j in range(slots):
         r = mix(item + np.uint64(int(PHI) * (2 * j + 1 + (seed << 10)) & (1 << 64) - 1))
         u = (r >> np.uint64(11)).astype(np.float64) * 2.0**-53
         k = j + ((mix(r ^ PHI) >> np.uint64(33)).astype(np.int64) * (slots - j) >> 31)
-        rows = np.arange(len(item))
         if perm is None:
-            slot = k
+            slot, here = k, np.full(len(k), j)
+            for at, value in zip(places, values):  # later swaps override earlier ones
+                slot = np.where(at == k, value, slot)
+                here = np.where(at == j, value, here)
         else:
-            slot = perm[rows, k].astype(np.int64)
+            rows = np.arange(len(item))
+            slot, here = perm[rows, k].astype(np.int64), None
             perm[rows, k] = perm[:, j]
         np.minimum.at(flat, owner * slots + slot, u + j)
-        worst = out.max(axis=1)
-        live = (worst > j + 1)[owner]
+        live = (out.max(axis=1) > j + 1)[owner]
         if not live.any():
             break
         if perm is None:
-            item, owner, first = item[live], owner[live], k[live]
-            perm = np.tile(np.arange(slots, dtype=np.uint8 if slots <= 256 else np.uint16), (len(item), 1))
-            perm[np.arange(len(item)), first] = 0  # the swap of level 0; its own slot is spent
-        elif not live.all():
-            item, owner, perm = item[live], owner[live], perm[live]
+            places.append(k)
+            values.append(here)
+        if not live.all():
+            item, owner = item[live], owner[live]
+            places, values = [p[live] for p in places], [v[live] for v in values]
+            perm = None if perm is None else perm[live]
+        if perm is None and j == 11:
+            perm = np.tile(np.arange(slots, dtype=np.uint16), (len(item), 1))
+            rows = np.arange(len(item))
+            for at, value in zip(places, values):
+                perm[rows, at] = value
+            places, values = [], []
     return out
 
 
-SETS = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("bands", pa.list_(pa.int64()))])
+SETS = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("bands", pa.list_(pa.int64())), ("marks", pa.binary())])
 
 
 def signatures(docs: DataFrame, width: int, bands: int, rows: int, text: str, key: str, lower: bool = True) -> DataFrame:
-    """(doc_id, n_shingles, h1, h2, bands): h1 and h2 name the set, bands its bucket in each band."""
+    """(doc_id, n_shingles, h1, h2, bands, marks): h1 and h2 name the set, bands its bucket in each band, marks 16 bits of each slot."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -98,7 +108,8 @@ def signatures(docs: DataFrame, width: int, bands: int, rows: int, text: str, ke
             n = [len(s) for s in sets]
             offsets = np.arange(0, bands * len(sets) + 1, bands, dtype=np.int32)
             lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(b.reshape(-1))))
-            return batch(SETS, ids, n, signed(h1), signed(h2), lists)
+            marks = (bits >> np.uint64(48)).astype("<u2")
+            return batch(SETS, ids, n, signed(h1), signed(h2), lists, [m.tobytes() for m in marks])
 
         for b in batches:
             ids, sets, held = [], [], 0
@@ -114,7 +125,7 @@ def signatures(docs: DataFrame, width: int, bands: int, rows: int, text: str, ke
             if ids:
                 yield flush(ids, sets)
 
-    return docs.select(F.col(key).alias("doc_id"), F.col(text).cast("binary").alias("t")).mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>")
+    return docs.select(F.col(key).alias("doc_id"), F.col(text).cast("binary").alias("t")).mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>, marks binary")
 
 
 def sets_of(docs: DataFrame, ids: DataFrame, width: int, text: str, key: str, lower: bool = True) -> DataFrame:
@@ -132,6 +143,25 @@ def sets_of(docs: DataFrame, ids: DataFrame, width: int, text: str, key: str, lo
     return wanted.mapInArrow(run, "id long, shingles array<long>")
 
 
+def likely(percent: int, slots: int) -> int:
+    """Equal slots that a pair at the threshold has but for a chance of about 1e-7."""
+    j = percent / 100
+    return max(0, int(slots * j - 5.2 * (slots * j * (1 - j)) ** 0.5))
+
+
+def agreeing(pairs: DataFrame, marks: DataFrame, least: int) -> DataFrame:
+    """The pairs (a, b) whose signatures agree in at least so many slots: short rows decide which sets are fetched at all."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), "<u2").reshape(b.num_rows, -1) for i in (2, 3))
+                yield b.filter(pa.array((x == y).sum(axis=1) >= least)).select(["a", "b"])
+
+    x, y = marks.select(F.col("id").alias("a"), F.col("marks").alias("x")), marks.select(F.col("id").alias("b"), F.col("marks").alias("y"))
+    return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) with 100 * intersection >= percent * union, on full sets."""
     a = sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa"))
@@ -140,37 +170,99 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.where(100 * F.col("i") >= percent * (F.size("sa") + F.size("sb") - F.col("i"))).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: int = 24, rows: int = 5, text: str = "text", key: str = "doc_id", lower: bool = True) -> DataFrame:
+def across(label: DataFrame, marks: DataFrame, percent: int, least: int, block: int = 256) -> DataFrame:
+    """Pairs (a, b) of unlike components in a bucket whose signatures agree in at least so many slots.
+
+    label: (bucket, id, n, component, many). A bucket's members are dealt out in blocks, and each
+    pair of blocks is one unit of work; pairs that disagree are never rows.
+    """
+    blocks = F.ceil(F.col("many") / block).cast("int")
+    d = label.join(marks, "id").withColumn("own", F.pmod(F.xxhash64("id"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    d = d.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "n", "component", "marks")
+    parts = int(d.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    d = d.repartition(parts, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "id")
+
+    def unit(i, j, own, ids, n, c, m):
+        p, q = np.flatnonzero(own == i), np.flatnonzero(own == j)
+        for s in range(0, len(p), 32):
+            r = p[s : s + 32]
+            ok = (c[r][:, None] != c[q][None, :]) & (100 * np.minimum(n[r][:, None], n[q][None, :]) >= percent * np.maximum(n[r][:, None], n[q][None, :]))
+            if i == j:
+                ok &= ids[r][:, None] < ids[q][None, :]
+            x, y = np.nonzero(ok)
+            for t in range(0, len(x), 4096):
+                f, g = r[x[t : t + 4096]], q[y[t : t + 4096]]
+                good = (m[f] == m[g]).sum(axis=1) >= least
+                yield np.minimum(ids[f[good]], ids[g[good]]), np.maximum(ids[f[good]], ids[g[good]])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            now = [b.column(k).to_numpy() for k in range(7)] + [np.frombuffer(b"".join(b.column(7).to_pylist()), "<u2").reshape(b.num_rows, -1)]
+            held = now if held is None else [np.concatenate(t) for t in zip(held, now)]
+            key = np.stack(held[:3], axis=1)
+            starts = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]).any(axis=1)])
+            for s, e in zip(starts[:-1].tolist(), starts[1:].tolist()):
+                for a, c in unit(held[1][s], held[2][s], *(t[s:e] for t in held[3:])):
+                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(c)], names=["a", "b"])
+            held = [t[starts[-1] :] for t in held]
+        if held is not None:
+            for a, c in unit(held[1][0], held[2][0], *held[3:]):
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(c)], names=["a", "b"])
+
+    return d.mapInArrow(run, "a long, b long")
+
+
+def band_count(percent: int, rows: int, miss: float = 1e-6) -> int:
+    """Bands of so many rows that miss a pair at the threshold with at most this chance."""
+    return math.ceil(math.log(miss) / math.log(1 - (percent / 100) ** rows))
+
+
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, rows: int = 6, stars: int = 4, text: str = "text", key: str = "doc_id", lower: bool = True) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept), one row per row of docs.
 
     Linked: documents whose sets have 100 * intersection >= percent * union. A component is
     named by its smallest id. Empty sets link with nothing. Rows that share an id count as
     one document, linked with themselves. A null id gets its copies' component, else null, and
-    is not kept. With the default bands a pair at the threshold of 0.85 is missed with a
-    chance below 1e-6.
+    is not kept. A pair at the threshold is missed with a chance of 1e-6. More rows a band keep
+    pairs well below the threshold apart, and need more bands. stars: rounds in which each
+    bucket is compared with one of its members alone, before what they leave apart is
+    compared pair by pair.
     """
+    bands = band_count(percent, rows)
     sig = cut(signatures(docs, width, bands, rows, text, key, lower))
-    classes = sig.where("n_shingles > 0").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands"))
-    classes = cut(classes.where("id is not null"))
+    classes = sig.where("n_shingles > 0").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first(F.struct("bands", "marks")).alias("s"))
+    classes = cut(classes.where("id is not null").select("h1", "h2", "n_shingles", "id", "s.bands", "s.marks"))
     # members: one small row per class and bucket that holds more than one class
     met = classes.select("id", F.col("n_shingles").alias("n"), F.explode("bands").alias("bucket"))
     shared = met.groupBy("bucket").agg(F.min("id").alias("first"), F.max("id").alias("last")).where("first < last")
-    met = cut(met.join(shared, "bucket").select("bucket", "id", "n", "first"))
-    star = cut(met.where("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b")).distinct())
-    sets = cut(sets_of(docs.where(F.col(key).isNotNull()), star.select(F.explode(F.array("a", "b")).alias("id")).distinct(), width, text, key, lower))
-    links = cut(verified(star, sets, percent))
-
-    # what stars leave apart is compared pair by pair
-    found = components(links)
-    label = met.join(found.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id"))
-    apart = label.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high")
-    label = cut(label.join(apart, "bucket", "left_semi"))
-    x = label.select("bucket", F.col("id").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    y = label.select("bucket", F.col("id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    fits = (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
-    rest = x.join(y, "bucket").where(fits).select("a", "b").distinct().join(star, ["a", "b"], "left_anti")
-    more = verified(rest, sets, percent)
-    found = components(links.unionByName(more))
+    met = cut(met.join(shared, "bucket").select("bucket", "id", "n"))
+    marks = classes.select("id", "marks").join(met.select("id").distinct(), "id", "left_semi")
+    sets = cut(sets_of(docs.where(F.col(key).isNotNull()), met.select("id").distinct(), width, text, key, lower))
+    least = likely(percent, bands * rows)
+    label, seen, links, found = met.withColumn("component", F.col("id")), None, None, None
+    for r in range(stars + 1):
+        apart = label.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("many"), F.min_by(F.struct("id", "n", "component"), F.xxhash64("id", F.lit(r))).alias("head")).where("low < high")
+        if r < stars:  # everyone against one member of the bucket, another one in each round
+            pairs = label.join(apart.select("bucket", "head"), "bucket").select(F.col("head.id").alias("a"), F.col("head.n").alias("na"), F.col("head.component").alias("ca"), F.col("id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
+            pairs = pairs.where((F.col("ca") != F.col("cb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")))
+            pairs = agreeing(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), marks, least)
+        else:  # what no star has connected
+            pairs = across(label.join(apart.select("bucket", "many"), "bucket"), marks, percent, least).distinct()
+        if seen is not None:
+            pairs = pairs.join(seen, ["a", "b"], "left_anti")
+        pairs = cut(pairs)
+        if pairs.isEmpty():
+            continue
+        seen = pairs if seen is None else seen.unionByName(pairs)
+        more = cut(verified(pairs, sets, percent))
+        links = more if links is None else links.unionByName(more)
+        found = components(links)
+        label = cut(met.join(found.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id")))
+    if found is None:
+        found = components(met.select(F.col("id").alias("a"), F.col("id").alias("b")))
 
     groups = classes.select("h1", "h2", "n_shingles", "id").join(found, "id", "left").select("h1", "h2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
     out = sig.join(groups, ["h1", "h2", "n_shingles"], "left")
@@ -185,4 +277,4 @@ def drop_near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id
 
 
 def op3_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(table(spark, sf_dir, "documents"), width=3, percent=85)
+    return near_duplicates(table(spark, sf_dir, "documents"), width=3, percent=85, rows=8)
