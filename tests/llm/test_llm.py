@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from typegraph_er.llm import embeddings, minhash, mixing, packing, pages, quality, secrets, substrings, urls
+from typegraph_er.llm import embeddings, licenses, minhash, mixing, packing, pages, quality, secrets, substrings, urls
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -269,3 +269,32 @@ def test_pipeline_stages_keep_columns(spark, docs):
         df = stage(spark, df, "")
         assert df.columns == [c.split()[0] for c in DOCS.split(", ")]
     assert df.count() > 0 and not math.isnan(df.count())
+
+
+def test_license_notices(spark):
+    assert licenses.increasing([(0, 5), (1, 1), (2, 2), (3, 9), (4, 3)]) == [(1, 1), (2, 2), (4, 3)]
+    rng = random.Random(8)
+    prose = lambda n: " ".join(word(rng) for _ in range(n))
+    short = "Licensed under CC BY-NC 4.0"
+    mit = licenses.TEMPLATES[4][1].split()
+    changed = " ".join(w for i, w in enumerate(mit) if i % 9 != 4).replace("copies of the Software", "copies of the said Software")
+    commented = "\n".join("# " + " ".join(mit[i : i + 8]) for i in range(0, len(mit), 8))
+    texts = [
+        f"{prose(500)} {short}. {prose(3000)}\n{short}.\n{short}.",
+        f"{prose(40)}\n{changed}\n{prose(40)}",
+        f"{commented}\n{prose(20)}",
+        "This work is licensed under the GNU General Public License, version 4.",
+        "Released under the BSD License. Licensed under CC BY 3.0. " + prose(50),
+        f"{prose(5)} {licenses.TEMPLATES[1][1]} {licenses.TEMPLATES[7][1]}",
+        f"{short} " * 70,
+        None,
+        "",
+    ]
+    got = {r.doc_id: r for r in licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [got[i].n_notices for i in range(9)] == [3, 1, 1, 0, 0, 2, 70, 0, 0]
+    assert [got[i].licenses for i in (0, 1, 2, 5)] == ["CC-BY-NC-4.0", "MIT", "MIT", "Apache-2.0,BSD-3-Clause"]
+    for s in got[0].spans.split(";"):
+        a, b, _, percent = s.split(":")
+        assert texts[0][int(a) : int(b)] == short and percent == "100"
+    a, b, _, _ = got[2].spans.split(":")
+    assert texts[2][int(a) : int(b)] + "." == commented[2:]

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .embeddings import op1_embedding_codes
+from .licenses import op6_license_patience
 from .minhash import op3_minhash
 from .mixing import op2_mix_sources
 from .packing import op5_pack_best_fit
@@ -18,6 +19,7 @@ QUERIES = {
     "op3_minhash": op3_minhash,
     "op4_recompression": op4_recompression,
     "op5_pack_best_fit": op5_pack_best_fit,
+    "op6_license_patience": op6_license_patience,
     "op7_secret_formats": op7_secret_formats,
     "op8_url_rules": op8_url_rules,
     "op9_quality_votes": op9_quality_votes,
