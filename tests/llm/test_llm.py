@@ -250,6 +250,17 @@ def test_pages(spark):
     assert pages.main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_alignment_decides_inside_articles(spark):
+    whole = "<html><body><article><h1>Title {0}</h1><p>Our paper has news daily.</p><div class=text><p>{1}</p><p>{2}</p></div><p>Write to the editor.</p></article></body></html>"
+    beside = "<html><body><article><p>Read us every day.</p></article><div id=story><p>{1}</p><p>{2}</p></div></body></html>"
+    said = [(f"story number {i} " * 20, f"and more {i * 7} " * 20) for i in range(5)]
+    rows = [(10 * k + i, f"http://{h}.example/{i}", t.format(i, *said[i])) for k, (h, t) in enumerate((("w", whole), ("b", beside))) for i in range(5)]
+    got = {r.page_id: r.text for r in pages.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i, (one, two) in enumerate(said):
+        assert got[i] == f"Title {i}\n{one.strip()}\n{two.strip()}"
+        assert got[10 + i] == f"{one.strip()}\n{two.strip()}"
+
+
 def test_simple_tree_matching():
     a, b = pages.parse("<div><p>x</p><ul><li>1</li><li>2</li></ul></div>"), pages.parse("<div><ul><li>1</li></ul><p>x</p></div>")
     assert pages.match(a, a)[0] == 6 and pages.match(a, b)[0] == 4
