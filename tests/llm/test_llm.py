@@ -261,6 +261,22 @@ def test_alignment_decides_inside_articles(spark):
         assert got[10 + i] == f"{one.strip()}\n{two.strip()}"
 
 
+def test_template_comes_from_all_distinct_pages(spark):
+    plain = "<body><div id=top>Site of ours</div><div id=x><p>{}</p><p>{}</p></div><div id=low>{}</div></body>"
+    rows, want = [], {}
+    for h in range(4):
+        for i in range(30):
+            n = min(i, 5)  # 25 rows are copies of one page
+            said = [f"host {h} unlike text number {n} " * 5, "a passage of two pages " * 6 if n in (1, 4) else f"more of {h} {n * 7} " * 5]
+            rows.append((100 * h + i, f"http://h{h}.example/{i}", plain.format(*said, "Closed for repairs" if n == 3 else "All rights reserved here")))
+            want[100 * h + i] = "\n".join(x.strip() for x in said)
+    for i in range(3):  # nothing varies but markup
+        rows.append((900 + i, f"http://same.example/{i}", f"<body><div><p data-n={i}>The only text</p></div></body>"))
+        want[900 + i] = "The only text"
+    got = {r.page_id: r.text for r in pages.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert {k: t for k, t in got.items() if t.replace("\nClosed for repairs", "") != want[k]} == {}
+
+
 def test_simple_tree_matching():
     a, b = pages.parse("<div><p>x</p><ul><li>1</li><li>2</li></ul></div>"), pages.parse("<div><ul><li>1</li></ul><p>x</p></div>")
     assert pages.match(a, a)[0] == 6 and pages.match(a, b)[0] == 4
