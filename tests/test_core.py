@@ -1,3 +1,5 @@
+import random
+
 import numpy as np
 import pandas as pd
 import pytest
@@ -10,6 +12,7 @@ from typegraph_er.model import EDGES, SIMS, SolveConfig, SummaryGraph, TypedGrap
 from typegraph_er.operators import decode, evaluate, objective, search, updates
 from typegraph_er.operators.components import components
 from typegraph_er.operators.solve import in_one_block, init_state, summarize
+from typegraph_er.plans import others
 
 TYPES = {"a": 4, "b": 3, "c": 3}
 
@@ -117,3 +120,20 @@ def test_entry_module_lists_queries():
     import __spark_entry__ as e
 
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_shingle_pairs_of_large_groups(spark):
+    rng = random.Random(5)
+    base = [f"w{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(60)]
+    base = ["".join(c for c in w if c.isalpha()) for w in base]
+    texts = [" ".join(base)] * 40
+    for _ in range(35):
+        w = list(base)
+        w[rng.randrange(60)] = "other"
+        texts.append(" ".join(w))
+    texts += [" ".join(base[:20]), " ".join(base[:45]), "one two three", "one two", "", None]
+    sets = {i: {tuple(w[k : k + 3]) for k in range(len(w) - 2)} for i, t in enumerate(texts) if (w := (t or "").split())}
+    want = {(x, y): round(j, 6) for x in sets for y in sets if x < y and sets[x] | sets[y] and (j := len(sets[x] & sets[y]) / len(sets[x] | sets[y])) >= 0.5}
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = others.similar_sets(others.shingle_sets(docs), 0.5).collect()
+    assert len(got) == len(want) and {(r.x, r.y): round(r.j, 6) for r in got} == want

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions.text import host, letter_words, strip_html, url_path
 from ..operators import candidates, costs, evaluate
+from ..operators.scratch import cut
 from ..streaming import edges as feed
 from ..workloads import table
 
@@ -25,6 +26,12 @@ def w12_edges(spark, sf_dir):
     return w.groupBy("doc_id").agg(F.count(F.lit(1)).alias("words")).join(d.select("doc_id", "source", "lang"), "doc_id")
 
 
+def shingle_sets(docs: DataFrame) -> DataFrame:
+    """(x, tokens): the distinct 3-word shingles of each document that has one."""
+    d = docs.select("doc_id", letter_words(F.col("text")).alias("ws")).where("size(ws) >= 3")
+    return d.select(F.col("doc_id").alias("x"), F.expr("array_distinct(transform(sequence(1, greatest(size(ws) - 2, 1)), i -> concat_ws(' ', slice(ws, i, 3))))").alias("tokens"))
+
+
 def shingle_tokens(spark, sf_dir) -> DataFrame:
     d = table(spark, sf_dir, "documents").select("doc_id", letter_words(F.col("text")).alias("ws")).where("size(ws) >= 3")
     s = F.expr("array_distinct(transform(sequence(1, size(ws) - 2), i -> concat_ws(' ', slice(ws, i, 3))))")
@@ -42,6 +49,29 @@ def w12_shingle_pairs(spark, sf_dir):
     return p.select("x", "y", F.round("j", 6).alias("j"))
 
 
+def similar_sets(sets: DataFrame, threshold: float) -> DataFrame:
+    """(x, y, j), x < y: all pairs of Jaccard of at least threshold on whole sets. sets: (x, tokens).
+
+    Equal sets are one class and compared once; candidates come from the prefix filter, which
+    loses none.
+    """
+    s = cut(sets.select("x", "tokens", F.sha2(F.array_join(F.array_sort("tokens"), "\n"), 256).alias("h")))
+    member = cut(s.select("x", F.min("x").over(W.partitionBy("h")).alias("rep")))
+    reps = s.join(member.where("x = rep").select("x"), "x").select("x", "tokens")
+    p = cut(candidates.prefix(reps.select("x", F.explode("tokens").alias("token")), threshold))
+    p = p.join(reps, "x").join(reps.select(F.col("x").alias("y"), F.col("tokens").alias("others")), "y")
+    p = p.withColumn("c", F.size(F.array_intersect("tokens", "others"))).withColumn("j", F.col("c") / (F.size("tokens") + F.size("others") - F.col("c")))
+    p = cut(p.where(F.col("j") >= threshold).select("x", "y", "j"))
+    a, b = member.select(F.col("x").alias("a"), F.col("rep").alias("x")), member.select(F.col("x").alias("b"), F.col("rep").alias("y"))
+    across = p.join(a, "x").join(b, "y").select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "j")
+    return across.unionByName(a.join(b, F.col("x") == F.col("y")).where("a < b").select(F.col("a").alias("x"), F.col("b").alias("y"), F.lit(1.0).alias("j")))
+
+
+def w12_shingle_pairs_whole(spark, sf_dir):
+    """(x, y, j): all documents of 3-word-shingle Jaccard of at least 0.5, on all their shingles."""
+    return similar_sets(shingle_sets(table(spark, sf_dir, "documents")), 0.5).select("x", "y", F.round("j", 6).alias("j"))
+
+
 def w13_page_graph(spark, sf_dir):
     p = table(spark, sf_dir, "pages")
     title = letter_words(F.regexp_extract("html", "<title>([^<]*)</title>", 1))
@@ -108,7 +138,7 @@ def o18_rollup(spark, sf_dir):
     return l.cube("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
 
 
-QUERIES = {f.__name__: f for f in (w12_exact_pairs, w12_edges, w12_shingle_pairs, w13_page_graph, o30_paths, w14_window_degrees, w14_sessions, o15_asof, w16_turn_graph, w16_containment, w11_supply, a13_search_effort, o18_rollup)}
+QUERIES = {f.__name__: f for f in (w12_exact_pairs, w12_edges, w12_shingle_pairs, w12_shingle_pairs_whole, w13_page_graph, o30_paths, w14_window_degrees, w14_sessions, o15_asof, w16_turn_graph, w16_containment, w11_supply, a13_search_effort, o18_rollup)}
 
 L = r"list_filter(string_split_regex(lower({0}), '[^\p{{L}}]+'), lambda s: length(s) > 0)"
 WS = L.format("text")
@@ -122,6 +152,7 @@ SQL = {
     "w12_exact_pairs": "SELECT min(doc_id) AS first, count(*) copies FROM documents GROUP BY text HAVING count(*) > 1",
     "w12_edges": f"SELECT doc_id, len(list_distinct({WS}))::BIGINT words, source, lang FROM documents WHERE len({WS}) > 0",
     "w12_shingle_pairs": f"WITH {_sh('t0', 'documents', 'doc_id', 3)}, df AS (SELECT s, count(*) df FROM t0 GROUP BY 1), t AS (SELECT doc_id, s FROM t0 JOIN df USING (s) WHERE df <= 60), n AS (SELECT doc_id, count(*) n FROM t GROUP BY 1), p AS (SELECT a.doc_id x, b.doc_id y, count(*) c FROM t a JOIN t b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2) SELECT x, y, round(c / (a.n + b.n - c), 6) j FROM p JOIN n a ON a.doc_id = x JOIN n b ON b.doc_id = y WHERE c / (a.n + b.n - c) >= 0.5",
+    "w12_shingle_pairs_whole": f"WITH {_sh('t', 'documents', 'doc_id', 3)}, n AS (SELECT doc_id, count(*) n FROM t GROUP BY 1), p AS (SELECT a.doc_id x, b.doc_id y, count(*) c FROM t a JOIN t b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2) SELECT x, y, round(c / (a.n + b.n - c), 6) j FROM p JOIN n a ON a.doc_id = x JOIN n b ON b.doc_id = y WHERE c / (a.n + b.n - c) >= 0.5",
     "w13_page_graph": f"SELECT 'page' t, page_id x, 'host' u, lower(regexp_extract(url, '^[a-zA-Z]+://([^/?#:]+)', 1)) AS label FROM pages UNION ALL SELECT 'page', page_id, 'word', unnest(list_distinct({L.format(chr(34) + 'tt' + chr(34))})) FROM (SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) tt FROM pages)",
     "w14_window_degrees": "WITH e AS (SELECT ts, 'event_type' u, event_type AS label FROM events UNION ALL SELECT ts, 'k', json_extract_string(props, '$.k') FROM events) SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS start, u, label, count(*) AS degree FROM e WHERE label IS NOT NULL GROUP BY 1, 2, 3",
     "w14_sessions": "WITH g AS (SELECT user_id x, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END b FROM events) SELECT x, sum(b)::BIGINT sessions, count(*) events FROM g GROUP BY 1",
