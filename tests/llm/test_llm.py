@@ -145,6 +145,15 @@ def test_mixing_meets_targets(spark, docs):
     assert mixing.mixed_documents(empty(spark)).count() == 0
 
 
+def test_mixing_fills_the_gap(spark):
+    """Rows of 100 words, some alike, and one of 20000 in the middle of the order."""
+    rows = [(100, i << 54) for i in range(-300, 210) if i] + [(70, 7 << 44)] * 3 + [(20000, (150 << 54) + 5)]
+    df = spark.createDataFrame([("a", s, d) for s, d in rows], "source string, size long, draw long")
+    out = mixing.take(df, mixing.plan_mix(df, budget=0.45)).collect()
+    gap = out[0].target - sum(r.taken for r in out)
+    assert 0 <= gap < 100 and all(r.taken in (0, r.size) for r in out)
+
+
 def test_packing_round_trip(spark, docs):
     rows, df = docs
     e = packing.Encoder(packing.default_tokenizer())

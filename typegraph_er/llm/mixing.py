@@ -47,8 +47,9 @@ def plan_mix(rows: DataFrame, weights: tuple[float, ...] = (3.0, 1.0, 2.0), budg
     rows: (source, size, draw). Sources by code point, null last, get the weights in turn.
     Rows whose draw is below a threshold are taken once more; sums in bins of the draw find
     the bin in which the target is reached, and only that bin's rows are put in order. Then
-    the largest rows that still fit fill the gap, four times at most. Rows are never cut, so
-    a source ends within its smallest unused row of its target where its rows allow.
+    the rows that fit the gap are searched in the same way, from the first that did not fit on,
+    until none fits. Rows are never cut, so a source ends within its smallest unused row (with
+    the rows alike) of its target.
     """
     rows = rows.withColumn("bin", F.shiftrightunsigned("draw", 50).cast("int"))
     bins = cut(rows.groupBy("source", "bin").agg(F.sum("size").alias("words")))
@@ -70,22 +71,32 @@ def plan_mix(rows: DataFrame, weights: tuple[float, ...] = (3.0, 1.0, 2.0), budg
     near = near.withColumn("upto", F.sum("size").over(W.partitionBy("of").orderBy("draw").rowsBetween(W.unboundedPreceding, 0)))
     last = near.where("upto <= gap").groupBy("of").agg(F.max("upto").alias("used"), F.max("draw").alias("last"))
     plan = plan.join(last.withColumnRenamed("of", "of2"), F.col("of").eqNullSafe(F.col("of2")), "left").drop("of2")
-    plan = plan.withColumn("gap", F.col("gap") - F.coalesce("used", F.lit(0))).withColumn("more", F.expr("cast(array() as array<bigint>)")).drop("used")
-    for _ in range(4):
+    plan = plan.withColumn("gap", F.floor(F.col("gap") - F.coalesce("used", F.lit(0))).cast("long")).drop("used")
+    plan = plan.withColumn("more", F.expr("cast(array() as array<struct<gap:bigint,after:bigint,last:bigint>>)")).withColumn("after", F.lit(-(1 << 63)).cast("long"))
+    while True:
         plan = cut(plan)
-        fits = rows.join(plan.where("gap >= 1"), same).where("size > 0 and size <= gap").where(~once_more())
-        best = fits.groupBy("of", "draw").agg(F.sum("size").alias("size"), F.first("gap").alias("gap")).where("size <= gap")
-        best = cut(best.groupBy("of").agg(F.max(F.struct("size", "draw")).alias("best")).withColumnRenamed("of", "of2"))
-        if best.isEmpty():
-            break
-        plan = plan.join(best, F.col("of").eqNullSafe(F.col("of2")), "left").drop("of2")
-        plan = plan.withColumn("gap", F.col("gap") - F.coalesce("best.size", F.lit(0))).withColumn("more", F.when(F.col("best").isNull(), F.col("more")).otherwise(F.concat("more", F.array("best.draw")))).drop("best")
-    return plan
+        fits = rows.join(plan.where("gap >= 1").select("of", "edge", "last", "more", "gap", "after"), same).where("size > 0 and size <= gap and draw > after").where(~once_more())
+        fits = fits.select("of", "draw", "size", "gap", "after", F.shiftright("draw", 50).cast("int").alias("part"))
+        parts = cut(fits.groupBy("of", "part").agg(F.sum("size").alias("words"), F.max("draw").alias("end"), F.first("gap").alias("gap")))
+        if parts.isEmpty():
+            return plan.drop("after")
+        parts = parts.withColumn("upto", F.sum("words").over(W.partitionBy("of").orderBy("part").rowsBetween(W.unboundedPreceding, 0)))
+        parts = parts.groupBy("of").agg(F.min(F.when(F.col("upto") > F.col("gap"), F.struct("part", (F.col("upto") - F.col("words")).alias("before")))).alias("stop"), F.max("end").alias("end"), F.max("upto").alias("all"))
+        parts = cut(parts.withColumnRenamed("of", "of2"))
+        here = F.col("of").eqNullSafe(F.col("of2"))
+        near = fits.join(parts, here).where("part = stop.part").groupBy("of", "draw").agg(F.sum("size").alias("size"), F.first("gap").alias("gap"), F.first("stop.before").alias("before"))
+        near = near.withColumn("upto", F.col("before") + F.sum("size").over(W.partitionBy("of").orderBy("draw").rowsBetween(W.unboundedPreceding, 0)))
+        near = near.groupBy("of").agg(F.min(F.when(F.col("upto") > F.col("gap"), F.col("draw"))).alias("over"), F.coalesce(F.max(F.when(F.col("upto") <= F.col("gap"), F.col("upto"))), F.first("before")).alias("used"))
+        step = parts.join(near.withColumnRenamed("of", "of3"), F.col("of2").eqNullSafe(F.col("of3")), "left")
+        step = step.select("of2", F.coalesce(F.col("over") - 1, F.col("end")).alias("until"), F.coalesce("over", "end").alias("next"), F.coalesce("used", "all").alias("used"))
+        plan = plan.join(step, here, "left")
+        plan = plan.withColumn("more", F.when(F.col("of2").isNull() & F.col("next").isNull(), F.col("more")).otherwise(F.concat("more", F.array(F.struct("gap", "after", F.col("until").alias("last"))))))
+        plan = plan.withColumn("gap", F.col("gap") - F.coalesce("used", F.lit(0))).withColumn("after", F.coalesce("next", "after")).drop("of2", "until", "next", "used")
 
 
 def once_more() -> Column:
-    """Whether a row (bin, draw) is in its source's part of a pass."""
-    return F.col("edge").isNotNull() & ((F.col("bin") < F.col("edge")) | ((F.col("bin") == F.col("edge")) & F.coalesce(F.col("draw") <= F.col("last"), F.lit(False))) | F.array_contains("more", F.col("draw")))
+    """Whether a row (bin, draw, size) is in its source's part of a pass."""
+    return F.col("edge").isNotNull() & ((F.col("bin") < F.col("edge")) | ((F.col("bin") == F.col("edge")) & F.coalesce(F.col("draw") <= F.col("last"), F.lit(False))) | F.expr("size > 0 and exists(more, m -> size <= m.gap and draw > m.after and draw <= m.last)"))
 
 
 def take(rows: DataFrame, plan: DataFrame) -> DataFrame:
