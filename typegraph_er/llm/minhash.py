@@ -1,10 +1,12 @@
 """MinHash near-duplicates: SuperMinHash signatures, banding, exact verification, grouping.
 
 A document's set is of 64-bit hashes of its shingles. Documents with one set form a class,
-so copies cost one row each. Classes meet in the bands of their signatures; in every bucket
-each class is first compared with the bucket's smallest class alone, and only what such
-stars leave unconnected is compared further, so a large group of near copies costs a row a
-copy and not a row a pair.
+so copies cost one row each. Classes meet in the bands of their signatures. A bucket is dealt
+out in blocks that fit a task, and a task compares the full sets of its block; what it gives
+back are the links that span its groups, never candidate pairs. The first bands compare each
+block with itself and with the bucket's smallest class, which connects a large group of near
+copies at a cost in proportion to it; only buckets that this leaves unconnected are then
+compared block by block in all bands.
 """
 
 from __future__ import annotations
@@ -86,11 +88,20 @@ def superminhash(sets: list[np.ndarray], slots: int, seed: int = 1) -> np.ndarra
     return out
 
 
-SETS = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("bands", pa.list_(pa.int64())), ("marks", pa.binary())])
+SETS = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("bands", pa.list_(pa.int64()))])
+#: A block of a bucket holds about so many shingles and classes.
+BLOCK_SHINGLES, BLOCK_CLASSES = 1_000_000, 2048
+
+
+def names(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """(h1, h2): two hashes that name each set."""
+    with np.errstate(over="ignore"):
+        one = np.array([mix(s).sum(dtype=np.uint64) for s in sets], np.uint64)
+        return one, np.array([mix(s ^ PHI).sum(dtype=np.uint64) for s in sets], np.uint64)
 
 
 def signatures(docs: DataFrame, width: int, bands: int, rows: int, text: str, key: str, lower: bool = True) -> DataFrame:
-    """(doc_id, n_shingles, h1, h2, bands, marks): h1 and h2 name the set, bands its bucket in each band, marks 16 bits of each slot."""
+    """(doc_id, n_shingles, h1, h2, bands): h1 and h2 name the set, bands its bucket in each band."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -103,13 +114,11 @@ def signatures(docs: DataFrame, width: int, bands: int, rows: int, text: str, ke
                 for i in range(rows):
                     b = mix(b * PHI + bits[:, i::rows][:, :bands])
                 b = mix(b + np.arange(1, bands + 1, dtype=np.uint64) * PHI)
-                h1 = np.array([mix(s).sum(dtype=np.uint64) for s in sets], np.uint64)
-                h2 = np.array([mix(s ^ PHI).sum(dtype=np.uint64) for s in sets], np.uint64)
+            h1, h2 = names(sets)
             n = [len(s) for s in sets]
             offsets = np.arange(0, bands * len(sets) + 1, bands, dtype=np.int32)
             lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(b.reshape(-1))))
-            marks = (bits >> np.uint64(48)).astype("<u2")
-            return batch(SETS, ids, n, signed(h1), signed(h2), lists, [m.tobytes() for m in marks])
+            return batch(SETS, ids, n, signed(h1), signed(h2), lists)
 
         for b in batches:
             ids, sets, held = [], [], 0
@@ -125,92 +134,106 @@ def signatures(docs: DataFrame, width: int, bands: int, rows: int, text: str, ke
             if ids:
                 yield flush(ids, sets)
 
-    return docs.select(F.col(key).alias("doc_id"), F.col(text).cast("binary").alias("t")).mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>, marks binary")
+    return docs.select(F.col(key).alias("doc_id"), F.col(text).cast("binary").alias("t")).mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>")
 
 
-def sets_of(docs: DataFrame, ids: DataFrame, width: int, text: str, key: str, lower: bool = True) -> DataFrame:
-    """(id, shingles) of the documents whose id is in ids (id)."""
+def sets_of(docs: DataFrame, wanted: DataFrame, width: int, text: str, key: str, lower: bool = True) -> DataFrame:
+    """(id, h1, shingles) of the classes in wanted (id, h1); rows of docs that repeat a class repeat it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for b in batches:
-            sets = [shingle_set(((t or b"").lower() if lower else (t or b"")).split(), width, hashes) for t in b.column(1).to_pylist()]
+            kept, sets = [], []
+            for i, (t, want) in enumerate(zip(b.column(1).to_pylist(), b.column(2).to_pylist())):
+                s = shingle_set(((t or b"").lower() if lower else (t or b"")).split(), width, hashes)
+                if names([s])[0].view(np.int64)[0] == want:  # another text of the same id is another class
+                    kept.append(i)
+                    sets.append(s)
             offsets = np.concatenate([[0], np.cumsum([len(s) for s in sets], dtype=np.int64)]).astype(np.int32)
             flat = np.concatenate(sets) if sets else np.empty(0, np.uint64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(flat)))], names=["id", "shingles"])
-
-    wanted = docs.select(F.col(key).alias("id"), F.col(text).cast("binary").alias("t")).join(ids, "id", "left_semi").distinct()
-    return wanted.mapInArrow(run, "id long, shingles array<long>")
-
-
-def likely(percent: int, slots: int) -> int:
-    """Equal slots that a pair at the threshold has but for a chance of about 1e-7."""
-    j = percent / 100
-    return max(0, int(slots * j - 5.2 * (slots * j * (1 - j)) ** 0.5))
-
-
-def agreeing(pairs: DataFrame, marks: DataFrame, least: int) -> DataFrame:
-    """The pairs (a, b) whose signatures agree in at least so many slots: short rows decide which sets are fetched at all."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if b.num_rows:
-                x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), "<u2").reshape(b.num_rows, -1) for i in (2, 3))
-                yield b.filter(pa.array((x == y).sum(axis=1) >= least)).select(["a", "b"])
-
-    x, y = marks.select(F.col("id").alias("a"), F.col("marks").alias("x")), marks.select(F.col("id").alias("b"), F.col("marks").alias("y"))
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
-
+            at = pa.array(kept, pa.int64())
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(2).take(at), pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(flat)))], names=["id", "h1", "shingles"])
 
-def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) with 100 * intersection >= percent * union, on full sets."""
-    a = sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa"))
-    b = sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb"))
-    both = pairs.join(a, "a").join(b, "b").withColumn("i", F.size(F.array_intersect("sa", "sb")))
-    return both.where(100 * F.col("i") >= percent * (F.size("sa") + F.size("sb") - F.col("i"))).select("a", "b")
+    rows = docs.select(F.col(key).alias("id"), F.col(text).cast("binary").alias("t")).join(wanted, "id").select("id", "t", "h1")
+    return rows.mapInArrow(run, "id long, h1 long, shingles array<long>")
 
 
-def across(label: DataFrame, marks: DataFrame, percent: int, least: int, block: int = 256) -> DataFrame:
-    """Pairs (a, b) of unlike components in a bucket whose signatures agree in at least so many slots.
+def spanning(own: np.ndarray, i: int, j: int, ids: np.ndarray, component: np.ndarray, sets: list[np.ndarray], percent: int) -> tuple[list[int], list[int]]:
+    """Links (a, b) that connect what a unit's full sets connect and components do not yet.
 
-    label: (bucket, id, n, component, many). A bucket's members are dealt out in blocks, and each
-    pair of blocks is one unit of work; pairs that disagree are never rows.
+    Compared: members of block i with those of block j, all with all if i = j. Members of one
+    component need no comparison, nor do sizes too far apart to reach the threshold.
     """
-    blocks = F.ceil(F.col("many") / block).cast("int")
-    d = label.join(marks, "id").withColumn("own", F.pmod(F.xxhash64("id"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    d = d.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "n", "component", "marks")
+    n = np.array([len(s) for s in sets])
+    a: list[int] = []
+    b: list[int] = []
+    if len(ids) == 2:
+        if component[0] != component[1] and (i == j or own[0] != own[1]) and 100 * n.min() >= percent * n.max():
+            both = len(np.intersect1d(sets[0], sets[1], assume_unique=True))
+            if 100 * both >= percent * (n.sum() - both):
+                return [int(ids[0])], [int(ids[1])]
+        return a, b
+    left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
+    root = np.unique(component, return_inverse=True)[1]
+    fits = lambda r, q: (root[q] != root[r]) & (100 * np.minimum(n[q], n[r]) >= percent * np.maximum(n[q], n[r]))
+    if not any(fits(r, right).any() for r in left):
+        return a, b
+    shingles, inverse = np.unique(np.concatenate(sets), return_inverse=True)
+    starts = np.concatenate([[0], np.cumsum(n)])
+    mark = np.zeros(len(shingles), np.int32)
+    for k, r in enumerate(left):
+        rest = right[k + 1 :] if i == j else right
+        near = rest[fits(r, rest)]
+        if not len(near):
+            continue
+        mine = inverse[starts[r] : starts[r + 1]]
+        mark[mine] = 1
+        if 4 * len(near) > len(ids):
+            both = np.add.reduceat(mark[inverse], starts[:-1])[near]
+        else:
+            both = np.array([mark[inverse[starts[q] : starts[q + 1]]].sum() for q in near])
+        mark[mine] = 0
+        hits = near[100 * both >= percent * (n[r] + n[near] - both)]
+        if len(hits):
+            roots, first = np.unique(root[hits], return_index=True)
+            a += [int(ids[r])] * len(roots)
+            b += ids[hits[first]].tolist()
+            root[np.isin(root, roots)] = root[r]
+    return a, b
+
+
+def links(units: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b): spanning links of every unit. units: (bucket, i, j, own, id, h1, component); a class counts once a unit."""
+    d = units.join(sets, ["id", "h1"]).select("bucket", "i", "j", "own", "id", "h1", "component", "shingles")
     parts = int(d.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    d = d.repartition(parts, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "id")
-
-    def unit(i, j, own, ids, n, c, m):
-        p, q = np.flatnonzero(own == i), np.flatnonzero(own == j)
-        for s in range(0, len(p), 32):
-            r = p[s : s + 32]
-            ok = (c[r][:, None] != c[q][None, :]) & (100 * np.minimum(n[r][:, None], n[q][None, :]) >= percent * np.maximum(n[r][:, None], n[q][None, :]))
-            if i == j:
-                ok &= ids[r][:, None] < ids[q][None, :]
-            x, y = np.nonzero(ok)
-            for t in range(0, len(x), 4096):
-                f, g = r[x[t : t + 4096]], q[y[t : t + 4096]]
-                good = (m[f] == m[g]).sum(axis=1) >= least
-                yield np.minimum(ids[f[good]], ids[g[good]]), np.maximum(ids[f[good]], ids[g[good]])
+    d = d.repartition(parts, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "id", "h1")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = None
-        for b in batches:
-            if not b.num_rows:
-                continue
-            now = [b.column(k).to_numpy() for k in range(7)] + [np.frombuffer(b"".join(b.column(7).to_pylist()), "<u2").reshape(b.num_rows, -1)]
-            held = now if held is None else [np.concatenate(t) for t in zip(held, now)]
-            key = np.stack(held[:3], axis=1)
-            starts = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]).any(axis=1)])
-            for s, e in zip(starts[:-1].tolist(), starts[1:].tolist()):
-                for a, c in unit(held[1][s], held[2][s], *(t[s:e] for t in held[3:])):
-                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(c)], names=["a", "b"])
-            held = [t[starts[-1] :] for t in held]
-        if held is not None:
-            for a, c in unit(held[1][0], held[2][0], *held[3:]):
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(c)], names=["a", "b"])
+        key, rows, a, b = None, [], [], []
+
+        def unit():
+            if len(rows) > 1:
+                own, ids, component = (np.array([r[k] for r in rows]) for k in (0, 1, 3))
+                x, y = spanning(own, key[1], key[2], ids, component, [r[4] for r in rows], percent)
+                a.extend(x)
+                b.extend(y)
+
+        for batch_ in batches:
+            keys = list(zip(*(batch_.column(k).to_pylist() for k in range(3))))
+            members = zip(*(batch_.column(k).to_pylist() for k in range(3, 7)))
+            offsets, flat = batch_.column(7).offsets.to_numpy(), batch_.column(7).values.to_numpy().view(np.uint64)
+            for r, (k, m) in enumerate(zip(keys, members)):
+                if k != key:
+                    unit()
+                    key, rows = k, []
+                if not rows or rows[-1][1:3] != m[1:3]:
+                    rows.append((*m, flat[offsets[r] : offsets[r + 1]]))
+            rows = [(*m[:4], m[4].copy()) for m in rows]  # the batch itself need not be kept
+            if a:
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+                a, b = [], []
+        unit()
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     return d.mapInArrow(run, "a long, b long")
 
@@ -220,61 +243,56 @@ def band_count(percent: int, rows: int, miss: float = 1e-6) -> int:
     return math.ceil(math.log(miss) / math.log(1 - (percent / 100) ** rows))
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, rows: int = 6, stars: int = 4, text: str = "text", key: str = "doc_id", lower: bool = True) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, rows: int = 6, early: int = 6, text: str = "text", key: str = "doc_id", lower: bool = True) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept), one row per row of docs.
 
     Linked: documents whose sets have 100 * intersection >= percent * union. A component is
     named by its smallest id. Empty sets link with nothing. Rows that share an id count as
     one document, linked with themselves. A null id gets its copies' component, else null, and
     is not kept. A pair at the threshold is missed with a chance of 1e-6. More rows a band keep
-    pairs well below the threshold apart, and need more bands. stars: rounds in which each
-    bucket is compared with one of its members alone, before what they leave apart is
-    compared pair by pair.
+    pairs well below the threshold apart, and need more bands. early: bands in which large
+    buckets are first compared in proportion to their size. Empty table: empty result. Other
+    columns of docs, whatever their names, play no part.
     """
     bands = band_count(percent, rows)
     sig = cut(signatures(docs, width, bands, rows, text, key, lower))
-    classes = sig.where("n_shingles > 0").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first(F.struct("bands", "marks")).alias("s"))
-    classes = cut(classes.where("id is not null").select("h1", "h2", "n_shingles", "id", "s.bands", "s.marks"))
+    classes = sig.where("n_shingles > 0 and doc_id is not null").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands"))
+    classes = cut(classes)
     # members: one small row per class and bucket that holds more than one class
-    met = classes.select("id", F.col("n_shingles").alias("n"), F.explode("bands").alias("bucket"))
-    shared = met.groupBy("bucket").agg(F.min("id").alias("first"), F.max("id").alias("last")).where("first < last")
-    met = cut(met.join(shared, "bucket").select("bucket", "id", "n"))
-    marks = classes.select("id", "marks").join(met.select("id").distinct(), "id", "left_semi")
-    sets = cut(sets_of(docs.where(F.col(key).isNotNull()), met.select("id").distinct(), width, text, key, lower))
-    least = likely(percent, bands * rows)
-    label, seen, links, found = met.withColumn("component", F.col("id")), None, None, None
-    for r in range(stars + 1):
-        apart = label.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("many"), F.min_by(F.struct("id", "n", "component"), F.xxhash64("id", F.lit(r))).alias("head")).where("low < high")
-        if r < stars:  # everyone against one member of the bucket, another one in each round
-            pairs = label.join(apart.select("bucket", "head"), "bucket").select(F.col("head.id").alias("a"), F.col("head.n").alias("na"), F.col("head.component").alias("ca"), F.col("id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-            pairs = pairs.where((F.col("ca") != F.col("cb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")))
-            pairs = agreeing(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), marks, least)
-        else:  # what no star has connected
-            pairs = across(label.join(apart.select("bucket", "many"), "bucket"), marks, percent, least).distinct()
-        if seen is not None:
-            pairs = pairs.join(seen, ["a", "b"], "left_anti")
-        pairs = cut(pairs)
-        if pairs.isEmpty():
-            continue
-        seen = pairs if seen is None else seen.unionByName(pairs)
-        more = cut(verified(pairs, sets, percent))
-        links = more if links is None else links.unionByName(more)
-        found = components(links)
-        label = cut(met.join(found.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id")))
-    if found is None:
-        found = components(met.select(F.col("id").alias("a"), F.col("id").alias("b")))
-
-    groups = classes.select("h1", "h2", "n_shingles", "id").join(found, "id", "left").select("h1", "h2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
-    out = sig.join(groups, ["h1", "h2", "n_shingles"], "left")
+    met = classes.select("id", "h1", F.col("n_shingles").alias("n"), F.posexplode("bands").alias("band", "bucket"))
+    shared = met.groupBy("bucket").agg(F.count(F.lit(1)).alias("many"), F.sum("n").alias("weight"), F.min(F.struct("id", "h1")).alias("head")).where("many > 1")
+    blocks = F.ceil(F.greatest(F.col("weight") / BLOCK_SHINGLES, F.col("many") / BLOCK_CLASSES)).cast("int")
+    met = met.join(shared.select("bucket", blocks.alias("blocks"), "head"), "bucket")
+    met = cut(met.withColumn("own", F.pmod(F.xxhash64("id", "h1"), "blocks").cast("int")).select("bucket", "band", "blocks", "own", "id", "h1", "head"))
+    sets = cut(sets_of(docs, met.select("id", "h1").distinct(), width, text, key, lower))
+
+    start = met.where(F.col("band") < early)
+    heads = start.where("id = head.id and h1 = head.h1 and blocks > 1").withColumn("block", F.explode(F.expr("sequence(0, blocks - 1)"))).where("block <> own")
+    units = start.select("bucket", F.col("own").alias("i"), F.col("own").alias("j"), "own", "id", "h1", F.col("id").alias("component"))
+    units = units.unionByName(heads.select("bucket", F.col("block").alias("i"), F.col("block").alias("j"), F.col("block").alias("own"), "id", "h1", F.col("id").alias("component")))
+    found = cut(links(units, sets, percent))
+    groups = components(found)
+
+    label = met.join(groups.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id")).where(~((F.col("band") < early) & (F.col("blocks") == 1)))
+    label = cut(label.select("bucket", "blocks", "own", "id", "h1", "component"))
+    apart = label.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
+    units = label.join(apart, "bucket").withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)")))
+    units = units.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "h1", "component")
+    more = cut(links(units, sets, percent))
+    groups = components(found.unionByName(more))
+
+    groups = classes.select("h1", "h2", "n_shingles", "id").join(groups, "id", "left").select("h1", "h2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
+    out = sig.select("doc_id", "n_shingles", "h1", "h2").join(groups, ["h1", "h2", "n_shingles"], "left")
     component = F.coalesce("component_id", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept"))
 
 
 def drop_near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id", **kw) -> DataFrame:
-    """The rows of docs that stay: one of each group, that with the smallest id. Null ids stay."""
+    """The rows of docs that stay: one of each group, that with the smallest id. Null ids stay; so do rows that share a kept id."""
     gone = near_duplicates(docs, text=text, key=key, **kw).where(~F.col("kept") & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias(key)).distinct()
     return docs.join(gone, key, "left_anti")
 
 
 def op3_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three words, similarity 0.85, one row per row of documents; null text is an empty set."""
     return near_duplicates(table(spark, sf_dir, "documents"), width=3, percent=85, rows=8)
