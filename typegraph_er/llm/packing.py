@@ -22,7 +22,11 @@ PIECES_SQL = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 #: Chunks that need no Unicode normalisation and keep their length in lower case.
 PLAIN = re.compile("[!-~\xa1-\u012f\u0131-\u024f]+")
-#: The tokenizer's own split into words; fixed by its vocabulary file.
+#: Texts of such chunks whose lower case stays among these characters, and letters and numbers among them.
+PLAIN_TEXT = re.compile("[ \t\n\r!-~\xa1-\u012f\u0131-\u017f]*")
+LETTERS, NUMBERS = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\u017f", "0-9\xb2\xb3\xb9\xbc-\xbe"
+PLAIN_SPLIT = re.compile(f"'(?:[stmd]|re|ve|ll)|[{LETTERS}]+|[{NUMBERS}]|[^\\s{LETTERS}{NUMBERS}]+")
+#: The tokenizer's own split into words; fixed by its vocabulary file. PLAIN_SPLIT does the same on plain texts.
 SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
 
 
@@ -67,8 +71,9 @@ class Encoder(Memory):
     """Chunk of text between spaces -> its ids as bytes.
 
     The tokenizer drops white space before it looks for words, so a text's ids are its
-    chunks' ids in order. Plain chunks are split here and looked up word by word; any other
-    chunk, and one that may hold a special token, goes through the whole tokenizer.
+    chunks' ids in order. A plain text is split here at once and looked up word by word; in
+    any other text plain chunks are, and other chunks, and those that may hold a special token,
+    go through the whole tokenizer.
     """
 
     def __init__(self, path: str, most: int = 150_000):
@@ -87,6 +92,8 @@ class Encoder(Memory):
         return np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
     def ids(self, text: str, end: int) -> bytes:
+        if PLAIN_TEXT.fullmatch(text) and "<|" not in text:
+            return b"".join(map(self.words.__getitem__, PLAIN_SPLIT.findall(text.lower()))) + end.to_bytes(4, "little")
         chunks = text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
         return b"".join(map(self.__getitem__, chunks)) + end.to_bytes(4, "little")
 
