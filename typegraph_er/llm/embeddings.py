@@ -1,10 +1,11 @@
 """Embedding near-duplicates by randomised-rotation binary codes.
 
-A unit vector is rotated at random and kept as its sign bits, with the correction factor
-<code, vector> of the rotation. From a vector and another one's code follows an unbiased
-estimate of their inner product whose error has a known bound; only pairs whose bound
-reaches the threshold are computed exactly. Bits of several rotations also name the buckets
-in which vectors meet.
+A unit vector is rotated at random, several times, and stored as its sign bits, with a
+correction factor <code, vector> for each rotation and one byte a coordinate. From one
+vector's bytes and another one's code follows an unbiased estimate of their inner product
+whose error has a known bound. Slices of the code name the buckets in which vectors meet, as
+codes alone; the full vectors are fetched only for those that have a partner whose bound
+reaches the threshold, and decide.
 """
 
 from __future__ import annotations
@@ -21,7 +22,8 @@ from ..operators.components import components
 from ..operators.scratch import cut
 from .common import mix, signed, table
 
-BLOCK = 256
+#: Vectors in a block of a bucket, about, and rotations that estimates use, at most.
+BLOCK, TURNS = 512, 4
 
 
 def rotations(dim: int, count: int, seed: int = 7) -> np.ndarray:
@@ -45,23 +47,85 @@ def estimate(x: np.ndarray, codes: np.ndarray, factors: np.ndarray) -> tuple[np.
     return est, np.broadcast_to(error[None, :], est.shape)
 
 
-def bucket_plan(n: int, cosine: float, dim: int, recall: float = 0.9995) -> tuple[int, int]:
-    """(bits of a bucket, number of bands): about as many buckets as vectors, and enough bands for the recall at the threshold."""
-    bits = min(max(int(math.log2(max(n, 2))), 8), 28)
+def bucket_plan(n: int, cosine: float, recall: float = 0.9995) -> tuple[int, int]:
+    """(bits of a bucket, number of bands): some hundred vectors a bucket, and enough bands for the recall at the threshold."""
+    bits = min(max(int(math.log2(max(n, 2) / 64)), 4), 26)
     agree = (1 - math.acos(min(max(cosine, -1.0), 1.0)) / math.pi) ** bits
     return bits, max(1, math.ceil(math.log(1 - recall) / math.log(1 - agree)))
 
 
-def _buckets(dim: int, bits: int, bands: int, seed: int):
-    turn = rotations(dim, -(-bits * bands // dim), seed)
-    flat = turn.reshape(-1, dim)[: bits * bands]
-    powers = (np.uint64(1) << np.arange(bits, dtype=np.uint64))
-
-    def keys(x: np.ndarray) -> np.ndarray:
-        up = (x @ flat.T > 0).reshape(len(x), bands, bits)
-        return mix((up * powers).sum(axis=2, dtype=np.uint64) + (np.arange(bands, dtype=np.uint64)[None, :] << np.uint64(40)) + np.uint64(1 << 63))
-
-    return keys
+class Coder:
+    """Codes of unit vectors, the buckets that their bits name, and bounds of cosines from them."""
+
+    def __init__(self, dim: int, bits: int, bands: int, seed: int):
+        self.dim, self.bits, self.bands = dim, bits, bands
+        self.turns = -(-bits * bands // dim)
+        self.flat = rotations(dim, self.turns, seed).reshape(-1, dim)
+        self.used = min(self.turns, TURNS)
+
+    def encode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(packed signs, factors of the rotations used, bytes, scale of the bytes) of unit rows."""
+        y = x @ self.flat.T
+        code = np.packbits(y > 0, axis=1)
+        factors = np.abs(y[:, : self.used * self.dim]).reshape(len(x), self.used, self.dim).sum(axis=2) / math.sqrt(self.dim)
+        scale = np.maximum(np.abs(x).max(axis=1), 1e-300) / 127
+        return code, np.maximum(factors, 1e-9).astype("<f4"), np.rint(x / scale[:, None]).astype(np.int8), scale
+
+    def keys(self, code: np.ndarray) -> np.ndarray:
+        """Bucket of each row in each band."""
+        up = np.unpackbits(code, axis=1, count=self.bits * self.bands).reshape(len(code), self.bands, self.bits)
+        powers = np.uint64(1) << np.arange(self.bits, dtype=np.uint64)
+        return mix((up * powers).sum(axis=2, dtype=np.uint64) + (np.arange(self.bands, dtype=np.uint64)[None, :] << np.uint64(40)) + np.uint64(1 << 63))
+
+    def upper(self, x: np.ndarray, slack: np.ndarray, code: np.ndarray, factors: np.ndarray, z: float) -> np.ndarray:
+        """Upper bounds of the cosines of rows x, off by slack at most, with the vectors behind the codes."""
+        signs = np.unpackbits(code, axis=1, count=self.used * self.dim).astype(np.float64) * 2 - 1
+        est, var = 0.0, 0.0
+        for r in range(self.used):
+            at = slice(r * self.dim, (r + 1) * self.dim)
+            e, error = estimate(x @ self.flat[at].T, signs[:, at], factors[:, r].astype(np.float64))
+            est, var = est + e / self.used, var + (error / self.used) ** 2
+        return est + z * np.sqrt(var) + slack[:, None] / factors.min(axis=1)[None, :]
+
+
+def _pairs(own: np.ndarray, ids: np.ndarray, i: int, j: int, keys: np.ndarray, bucket: np.uint64, hits) -> tuple[np.ndarray, np.ndarray]:
+    """Positions (p, q) of the pairs of blocks i and j that hits marks and that meet in no earlier band."""
+    left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
+    if not len(left) or not len(right):
+        return left[:0], left[:0]
+    maybe = hits(left, right)
+    if i == j:
+        maybe &= ids[left][:, None] < ids[right][None, :]
+    p, q = np.nonzero(maybe)
+    p, q = left[p], right[q]
+    if not len(p):
+        return p, q
+    first = (keys[p] == keys[q]).argmax(axis=1)
+    here = keys[p, first] == bucket
+    return p[here], q[here]
+
+
+def _by_unit(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, int, list[pa.ChunkedArray]]]:
+    """(bucket, i, j, rows) of each unit of rows that come in the order of (bucket, i, j)."""
+    held: pa.Table | None = None
+    for b in batches:
+        if not b.num_rows:
+            continue
+        now = pa.Table.from_batches([b])
+        held = now if held is None else pa.concat_tables([held, now])
+        key = np.stack([held.column(k).to_numpy() for k in range(3)], axis=1)
+        starts = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]).any(axis=1)])
+        for s, e in zip(starts[:-1].tolist(), starts[1:].tolist()):
+            if e - s > 1:
+                yield *key[s].tolist(), held.slice(s, e - s)
+        held = held.slice(int(starts[-1]))
+    if held is not None and held.num_rows > 1:
+        yield *(held.column(k)[0].as_py() for k in range(3)), held
+
+
+def _matrix(column: pa.ChunkedArray, kind: str) -> np.ndarray:
+    """Rows of equal length from a column of bytes."""
+    return np.frombuffer(b"".join(column.to_pylist()), kind).reshape(len(column), -1)
 
 
 def links(vectors: DataFrame, cosine: float, dim: int, n: int, seed: int = 7, z: float = 4.0) -> DataFrame:
@@ -69,60 +133,66 @@ def links(vectors: DataFrame, cosine: float, dim: int, n: int, seed: int = 7, z:
 
     vectors: (id, x, copies), x unit vectors in double. A pair is counted in the first band
     in which it meets and nowhere else. Large buckets are dealt out in blocks of about BLOCK
-    vectors, and every pair of blocks is one unit of work; pairs are never rows.
+    vectors, and every pair of blocks is one unit of work; pairs are never rows. Units are
+    gone through twice: with codes, to find which vectors have a partner whose bound reaches
+    the threshold, and with the full vectors of those.
     """
-    bits, bands = bucket_plan(n, cosine, dim)
+    bits, bands = bucket_plan(n, cosine)
 
-    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys = _buckets(dim, bits, bands, seed)
+    def coded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder = Coder(dim, bits, bands, seed)
         for b in batches:
-            x = np.array(b.column(1).to_pylist(), dtype=np.float64).reshape(-1, dim)
-            for i in range(0, len(x), 2048):
-                k = keys(x[i : i + 2048])
-                ids = np.repeat(b.column(0).to_numpy()[i : i + 2048], bands)
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(signed(k.reshape(-1)))], names=["id", "bucket"])
-
-    met = vectors.select("id", "x").mapInArrow(keyed, "id long, bucket long")
+            every = b.column(1).flatten().to_numpy().reshape(-1, dim)
+            for at in range(0, len(every), 2048):
+                x = every[at : at + 2048]
+                code, factors, small, scale = coder.encode(x)
+                keys = coder.keys(code)
+                offsets = pa.array(np.arange(0, keys.size + 1, bands, dtype=np.int32))
+                lists = pa.ListArray.from_arrays(offsets, pa.array(signed(keys.reshape(-1))))
+                pack = lambda m: pa.array([r.tobytes() for r in m], pa.binary())
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(at, len(x)), pack(code), pack(factors), pack(small), pa.array(scale), lists], names=["id", "code", "factors", "small", "scale", "buckets"])
+
+    codes = cut(vectors.select("id", "x").mapInArrow(coded, "id long, code binary, factors binary, small binary, scale double, buckets array<long>"))
+    met = codes.select("id", F.explode("buckets").alias("bucket"))
     shared = met.groupBy("bucket").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
-    met = cut(met.join(shared, "bucket"))
+    met = met.join(shared, "bucket")
     # block pairs (i, j), i <= j: a vector of block k is in all pairs that hold k
     blocks = F.ceil(F.col("many") / BLOCK).cast("int")
     own = F.pmod(F.xxhash64("id"), blocks).cast("int")
     other = F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other")
-    units = met.select("bucket", "id", own.alias("own"), other).select("bucket", "id", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-    units = units.join(vectors, "id")
+    units = met.select("bucket", "id", own.alias("own"), other).select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id")
     parts = max(int(vectors.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
-    units = units.repartition(parts, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "id")
-    units = units.select("bucket", "i", "j", "own", "id", "copies", "x")
+
+    def dealt(rows: DataFrame) -> DataFrame:
+        return rows.repartition(parts, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "id")
+
+    def screen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder = Coder(dim, bits, bands, seed)
+        for bucket, i, j, rows in _by_unit(batches):
+            own, ids = rows.column("own").to_numpy(), rows.column("id").to_numpy()
+            code, factors, scale = _matrix(rows.column("code"), np.uint8), _matrix(rows.column("factors"), "<f4"), rows.column("scale").to_numpy()
+            x, slack = _matrix(rows.column("small"), np.int8) * scale[:, None], 0.5 * scale * math.sqrt(dim)
+            p, q = _pairs(own, ids, i, j, coder.keys(code), np.int64(bucket).view(np.uint64), lambda l, r: coder.upper(x[l], slack[l], code[r], factors[r], z) >= cosine)
+            if len(p):
+                at = np.unique(np.concatenate([p, q]))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), k)) for k in (bucket, i, j)] + [pa.array(own[at]), pa.array(ids[at])], names=["bucket", "i", "j", "own", "id"])
+
+    near = cut(dealt(units.join(codes.drop("buckets"), "id").select("bucket", "i", "j", "own", "id", "code", "factors", "small", "scale")).mapInArrow(screen, "bucket long, i long, j long, own int, id long"))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, turn = _buckets(dim, bits, bands, seed), rotations(dim, 1, seed + 1)[0]
-        out_a, out_b, out_n = [], [], []
-
-        def unit(i, j, own, ids, copies, x, own_keys, bucket, y, codes, factors):
-            left, right = (np.flatnonzero(own == i), np.flatnonzero(own == j))
-            if not len(left) or not len(right):
-                return
-            est, err = estimate(y[left], codes[right], factors[right])
-            maybe = est + z * err >= cosine
-            if i == j:
-                maybe &= ids[left][:, None] < ids[right][None, :]
-            p, q = np.nonzero(maybe)
-            p, q = left[p], right[q]
-            if not len(p):
-                return
-            first = (own_keys[p] == own_keys[q]).argmax(axis=1)
-            here = own_keys[p, first] == bucket
-            p, q = p[here], q[here]
+        coder = Coder(dim, bits, bands, seed)
+        for bucket, i, j, rows in _by_unit(batches):
+            own, ids, copies = (rows.column(c).to_numpy() for c in ("own", "id", "copies"))
+            x = rows.column("x").combine_chunks().flatten().to_numpy().reshape(-1, dim)
+            code, factors = coder.encode(x)[:2]
+            p, q = _pairs(own, ids, i, j, coder.keys(code), np.int64(bucket).view(np.uint64), lambda l, r: coder.upper(x[l], np.zeros(len(l)), code[r], factors[r], z) >= cosine)
             good = np.einsum("ij,ij->i", x[p], x[q]) >= cosine
             p, q = p[good], q[good]
             if not len(p):
-                return
-            for a, b in ((p, q), (q, p)):
-                at, back = np.unique(a, return_inverse=True)
-                out_a.extend(ids[at].tolist())
-                out_b.extend([None] * len(at))
-                out_n.extend(np.bincount(back, weights=copies[b]).astype(np.int64).tolist())
+                continue
+            at, back = np.unique(np.concatenate([p, q]), return_inverse=True)
+            more = np.bincount(back, weights=copies[np.concatenate([q, p])]).astype(np.int64)
+            a, b, count = ids[at].tolist(), [None] * len(at), more.tolist()
             root = {}
 
             def find(v):
@@ -131,53 +201,16 @@ def links(vectors: DataFrame, cosine: float, dim: int, n: int, seed: int = 7, z:
                     v = root[v]
                 return v
 
-            for a, b in zip(ids[p].tolist(), ids[q].tolist()):
-                s, t = find(a), find(b)
-                if s != t:
-                    root[max(s, t)] = min(s, t)
-                    out_a.append(a)
-                    out_b.append(b)
-                    out_n.append(0)
+            for s, t in zip(ids[p].tolist(), ids[q].tolist()):
+                u, v = find(s), find(t)
+                if u != v:
+                    root[max(u, v)] = min(u, v)
+                    a.append(s)
+                    b.append(t)
+                    count.append(0)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (a, b, count)], names=["a", "b", "n"])
 
-        def flush():
-            done = pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64()), pa.array(out_n, pa.int64())], names=["a", "b", "n"])
-            out_a.clear(), out_b.clear(), out_n.clear()
-            return done
-
-        held = None
-        for b in batches:
-            cols = [b.column(c).to_numpy() for c in range(6)]
-            x = b.column(6).flatten().to_numpy().reshape(-1, dim)
-            now = [*cols, x]
-            held = now if held is None else [np.concatenate(t) for t in zip(held, now)]
-            key = np.stack([held[0], held[1], held[2]], axis=1)
-            starts = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]).any(axis=1)])
-            yield from _units(held, starts[:-1], starts[1:], keys, turn, dim, unit)
-            held = [t[starts[-1] :] for t in held]
-            if len(out_a) > 50_000:
-                yield flush()
-        if held is not None and len(held[0]):
-            yield from _units(held, np.array([0]), np.array([len(held[0])]), keys, turn, dim, unit)
-        yield flush()
-
-    return units.mapInArrow(compare, "a long, b long, n long")
-
-
-def _units(held, starts, ends, keys, turn, dim, unit):
-    """Run unit on each slice; bands, codes and factors are made for all slices at once."""
-    if not len(starts):
-        return
-    n = ends[-1]
-    ids, back = np.unique(held[4][:n], return_index=True)
-    where = np.searchsorted(ids, held[4][:n])
-    x = held[6][back]
-    every, y = keys(x), x @ turn.T
-    codes = np.where(y > 0, 1.0, -1.0)
-    factors = np.maximum(np.abs(y).sum(axis=1) / math.sqrt(dim), 1e-9)
-    for s, e in zip(starts.tolist(), ends.tolist()):
-        w = where[s:e]
-        unit(held[1][s], held[2][s], held[3][s:e], held[4][s:e], held[5][s:e], held[6][s:e], every[w], np.uint64(held[0][s : s + 1].view(np.uint64)[0]), y[w], codes[w], factors[w])
-    yield from ()
+    return dealt(near.join(vectors, "id").select("bucket", "i", "j", "own", "id", "copies", "x")).mapInArrow(compare, "a long, b long, n long")
 
 
 def near_duplicates(vectors: DataFrame, cosine: float = 0.9, key: str = "vec_id", column: str = "embedding", seed: int = 7) -> DataFrame:
@@ -186,6 +219,8 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, key: str = "vec_id"
     Links: pairs of other rows with cosine >= the threshold in double precision. Null, zero or
     non-finite vectors, and vectors with null components, link with nothing; so do vectors of
     unlike lengths. Rows with a null id link with nothing, belong to no component and aren't kept.
+    Rows that repeat an id with their vector are copies like any other. A pair at the threshold
+    is missed with a chance of 5e-4. Empty table: empty result. Other columns play no part.
     """
     v = F.col(column).cast("array<double>")
     good = F.exists(v, lambda c: c != 0) & ~F.exists(v, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf")))
@@ -213,4 +248,5 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, key: str = "vec_id"
 
 
 def op1_embedding_codes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All rows of embeddings, cosine 0.9."""
     return near_duplicates(table(spark, sf_dir, "embeddings"))
