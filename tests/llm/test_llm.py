@@ -110,12 +110,28 @@ def test_embeddings_equal_brute_force(spark):
     got = {r.vec_id: r for r in embeddings.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()}
     u = x / np.linalg.norm(x, axis=1)[:, None]
     near = u @ u.T >= 0.9
+    root = list(range(len(x)))
+    for _ in x:  # the smallest id within reach, one step a round
+        root = [min(root[j] for j in np.flatnonzero(near[i])) for i in range(len(x))]
     for i in range(len(x)):
-        assert got[i].n_links == near[i].sum() - 1
+        assert (got[i].n_links, got[i].component_id, got[i].kept) == (near[i].sum() - 1, root[i], root[i] == i)
     for i in (900, 901, 902, 903):
         assert (got[i].n_links, got[i].component_id, got[i].kept) == (0, i, True)
 
 
+def test_embedding_recall(spark):
+    """Pairs around the threshold, in more vectors than a block holds."""
+    rng = np.random.default_rng(11)
+    base = rng.standard_normal((700, 32))
+    x = np.concatenate([base, base + 0.45 * rng.standard_normal(base.shape), base[:1] + 0.3 * rng.standard_normal((700, 32))])
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    want = (u @ u.T >= 0.9).sum(axis=1) - 1
+    rows = embeddings.near_duplicates(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")).collect()
+    got = np.array([r.n_links for r in sorted(rows, key=lambda r: r.vec_id)])
+    assert want.sum() > 1000 and (got <= want).all() and got.sum() >= 0.99 * want.sum()
+    assert embeddings.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<double>")).count() == 0
+
+
 def test_code_estimates_are_unbiased():
     rng = np.random.default_rng(5)
     x, y = (v / np.linalg.norm(v) for v in rng.standard_normal((2, 64)))
@@ -334,3 +350,15 @@ def test_license_notices(spark):
         assert texts[0][int(a) : int(b)] == short and percent == "100"
     a, b, _, _ = got[2].spans.split(":")
     assert texts[2][int(a) : int(b)] + "." == commented[2:]
+
+
+def test_ids_equal_the_tokenizer():
+    """Plain texts, texts with other letters, and what looks like special tokens."""
+    enc = packing.Encoder(packing.default_tokenizer())
+    rng = random.Random(1)
+    letters = [chr(c) for c in [*range(32, 127), *range(0xA1, 0x250), 0x3A3, 0x4E2D, 0x1F600, 0x301]]
+    for top in (95, 95 + 0xDF, len(letters)):
+        for _ in range(1500):
+            text = "".join(rng.choice([*letters[:top], "\n", "\t", "\r", "  ", "'s", "'ll", "'S", " <|", "|>"]) for _ in range(rng.randint(0, 25)))
+            want = np.array([*enc.tokenizer.encode(text, add_special_tokens=False).ids, 1], "<u4").tobytes()
+            assert enc.ids(text, 1) == want, text

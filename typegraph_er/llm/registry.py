@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from . import oracles
 from .embeddings import op1_embedding_codes
 from .licenses import op6_license_patience
 from .minhash import op3_minhash
@@ -24,6 +25,7 @@ QUERIES = {
     "op8_url_rules": op8_url_rules,
     "op9_quality_votes": op9_quality_votes,
     "op10_wrapper_induction": op10_wrapper_induction,
+    **oracles.QUERIES,
 }
 
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {**oracles.SQL}
