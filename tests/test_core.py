@@ -11,7 +11,8 @@ from typegraph_er.functions.text import normalise_name
 from typegraph_er.model import EDGES, SIMS, SolveConfig, SummaryGraph, TypedGraph
 from typegraph_er.operators import decode, evaluate, objective, search, updates
 from typegraph_er.operators.components import components
-from typegraph_er.operators.solve import in_one_block, init_state, summarize
+from typegraph_er.operators import local
+from typegraph_er.operators.solve import block_rows, blocks, init_state, resolve, summarize, whole
 from typegraph_er.plans import others
 
 TYPES = {"a": 4, "b": 3, "c": 3}
@@ -82,12 +83,51 @@ def test_updates_never_raise_the_objective(spark, tiny):
     assert state.member.where("v < 0").count() == 0
 
 
-def test_solve_keeps_every_vertex(spark, tiny):
+@pytest.mark.parametrize("cfg", [SolveConfig(outer=2, inner=1, removal="top_m", top_m=2), SolveConfig(outer=1, inner=1, coupling="forward", init="dense", normalize="none", removal="min_ties", strict=True)])
+def test_block_solver_equals_the_distributed_one(spark, tiny, cfg):
     g, _, _ = tiny
-    out = summarize(g, SolveConfig(outer=1, inner=1))
-    assert decode.assign(out.member).count() == sum(TYPES.values())
-    local = decode.assign(in_one_block(g, SolveConfig(outer=3, inner=3)))
-    assert local.count() == sum(TYPES.values())
+    s = summarize(g, cfg)
+    b = local.Block(block_rows(g, whole(g)).toPandas(), g.types, cfg)
+    trace = b.solve()
+    assert [(t["removed"], t["sweeps"]) for t in s.trace] == [(t["removed"], t["sweeps"]) for t in trace]
+    assert [t["j"] for t in s.trace] == pytest.approx([t["j"] for t in trace], abs=1e-9)
+    one = {(r.t, r.x, r.c): r.v for r in s.member.where("v > 1e-12").collect()}
+    two = {(r.t, r.x, r.c): r.v for r in b.frame().itertuples() if r.v > 1e-12}
+    assert one.keys() == two.keys() and all(one[k] == pytest.approx(two[k], abs=1e-9) for k in one)
+
+
+def test_block_gains_equal_the_distributed_ones(spark, tiny):
+    g, _, _ = tiny
+    cfg = SolveConfig()
+    b = local.Block(block_rows(g, whole(g)).toPandas(), g.types, cfg)
+    gains = b.gains()
+    for r in search.removal_gain(g, init_state(g, cfg)).collect():
+        assert r.gain == pytest.approx(gains[r.t][r.c], abs=1e-9)
+
+
+def test_guard_refuses_what_raises_the_objective(spark, tiny):
+    g, _, _ = tiny
+    cfg = SolveConfig(tol=0.0, quantile=1.0)
+    s = init_state(g, cfg)
+    before = objective.joint(g, s).first().j
+    new, n = search.guarded_step(g, s, cfg)
+    assert objective.joint(g, new).first().j <= before and (n > 0) == (new is not s)
+    veto, _ = search.step(g, s, SolveConfig(orphan_policy="veto", quantile=1.0, tol=100.0))
+    assert search.orphans(s, veto).count() == 0
+
+
+def test_blocks_give_every_vertex_an_entity(spark):
+    """Two parts that only share a word without similarities: solved apart as together."""
+    v = [("p", i, "") for i in range(6)] + [("w", i, "") for i in range(5)]
+    e = [("p", x, "w", y, 1.0) for x, y in [(0, 0), (1, 0), (0, 1), (1, 1), (2, 2), (3, 2), (2, 4), (3, 4), (0, 4), (4, 3), (5, 4)]]
+    s = [("p", a, b, 0.9) for a, b in [(0, 1), (1, 0), (2, 3), (3, 2)]]
+    g = TypedGraph(("p", "w"), spark.createDataFrame(v, "vtype string, vid long, label string"), spark.createDataFrame(e, EDGES), spark.createDataFrame(s, SIMS))
+    assert blocks(g).select("block").distinct().count() == 2
+    got = {(r.t, r.x): r.entity for r in decode.assign(resolve(g, SolveConfig(outer=1, inner=1))).collect()}
+    assert len(got) == 11 and got["p", 0] == got["p", 1] != got["p", 2] == got["p", 3]
+    assert all(got["w", i] == i for i in range(5)) and got["p", 4] == 4
+    far = {(r.t, r.x): r.entity for r in decode.assign(resolve(g, SolveConfig(outer=1, inner=1), most=0)).collect()}
+    assert far == got
 
 
 def test_quality_counts(spark):
@@ -105,6 +145,20 @@ def test_components(spark):
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
+def test_soft_jaccard_pairs_words_one_to_one(spark):
+    d = spark.createDataFrame([(["abcdefgh", "abcdefgx"], ["abcdefgy"]), (["a", "b"], ["a", "b"]), (None, ["a"]), ([], [])], "a array<string>, b array<string>")
+    r = [x.s for x in d.select(S.soft_jaccard(F.col("a"), F.col("b")).alias("s")).collect()]
+    assert r[0] == pytest.approx(1 / 2) and r[1] == 1 and pd.isna(r[2]) and r[3] == 0
+    assert S._best_winklers(pd.Series([["x", "martha"], None]), pd.Series([["marhta"], ["a"]]))[0] == pytest.approx(0.961111, abs=1e-6)
+
+
+def test_deletion_keys_find_words_an_edit_apart(spark):
+    from typegraph_er.operators import candidates
+
+    d = spark.createDataFrame([(1, "almond"), (2, "amond"), (3, "almonds"), (4, "antique"), (5, "abc"), (6, "abd")], "x long, label string")
+    assert {(r.x, r.y) for r in candidates.deletions(d).collect()} == {(1, 2), (1, 3)}
+
+
 def test_measures(spark):
     assert _jaro("martha", "marhta") == pytest.approx(0.944444, abs=1e-6)
     assert _jaro("", "a") == 0 and _jaro("a", "a") == 1

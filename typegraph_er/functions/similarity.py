@@ -44,7 +44,7 @@ def cosine_pairs(tokens: DataFrame, pairs: DataFrame, idf: bool = True) -> DataF
     return pairs.select("x", "y").join(a, "x").join(b, ["y", "word"]).groupBy("x", "y").agg(F.sum(F.col("a") * F.col("b")).alias("s"))
 
 
-def _jaro(a: str, b: str) -> float:
+def _jaro(a: str | bytes, b: str | bytes) -> float:
     if a == b:
         return 1.0
     n, m = len(a), len(b)
@@ -67,30 +67,40 @@ def _jaro(a: str, b: str) -> float:
 
 
 def _jaros(a: pd.Series, b: pd.Series) -> pd.Series:
-    return pd.Series([None if x is None or y is None else _jaro(x, y) for x, y in zip(a, b)], dtype="float64")
+    return pd.Series([None if x is None or y is None else _jaro(x.encode(), y.encode()) for x, y in zip(a, b)], dtype="float64")
 
 
 def jaro(a: Column, b: Column) -> Column:
+    """On UTF-8 bytes, as other engines have it: a letter beyond ASCII counts as its bytes."""
     return F.pandas_udf(_jaros, "double")(a, b)
 
 
+def _winkler(x: str, y: str) -> float:
+    x, y = x.encode(), y.encode()
+    s, p = _jaro(x, y), 0
+    while p < min(4, len(x), len(y)) and x[p] == y[p]:
+        p += 1
+    return s + 0.1 * p * (1 - s) if s > 0.7 else s
+
+
 def _jaro_winklers(a: pd.Series, b: pd.Series) -> pd.Series:
-    def one(x, y):
-        if x is None or y is None:
-            return None
-        s, p = _jaro(x, y), 0
-        while p < min(4, len(x), len(y)) and x[p] == y[p]:
-            p += 1
-        return s + 0.1 * p * (1 - s) if s > 0.7 else s
+    return pd.Series([None if x is None or y is None else _winkler(x, y) for x, y in zip(a, b)], dtype="float64")
 
-    return pd.Series([one(x, y) for x, y in zip(a, b)], dtype="float64")
+
+def _best_winklers(a: pd.Series, b: pd.Series) -> pd.Series:
+    return pd.Series([None if x is None or y is None or not len(x) or not len(y) else max(_winkler(p, q) for p in x for q in y) for x, y in zip(a, b)], dtype="float64")
 
 
 def jaro_winkler(a: Column, b: Column) -> Column:
-    """Jaro, raised by 0.1 for each equal leading character, four at most, where it exceeds 0.7."""
+    """Jaro, raised by 0.1 for each equal leading byte, four at most, where it exceeds 0.7."""
     return F.pandas_udf(_jaro_winklers, "double")(a, b)
 
 
+def best_jaro_winkler(a: Column, b: Column) -> Column:
+    """The highest Jaro-Winkler of any two values of two arrays."""
+    return F.pandas_udf(_best_winklers, "double")(a, b)
+
+
 def edit(a: Column, b: Column, least: float = 0.0) -> Column:
     """Normalised Levenshtein; results below `least` are 0."""
     size = F.greatest(F.length(a), F.length(b))
@@ -100,17 +110,51 @@ def edit(a: Column, b: Column, least: float = 0.0) -> Column:
     return F.when(a.isNotNull() & b.isNotNull(), F.when(s >= least, s).otherwise(0.0))
 
 
+def _soft_matches(a: pd.Series, b: pd.Series, cut: float) -> pd.Series:
+    def near(p: str, q: str) -> float:
+        n, m = len(p), len(q)
+        if abs(n - m) > (1 - cut) * max(n, m) + 1e-9:
+            return 0.0
+        row = list(range(m + 1))
+        for i, c in enumerate(p, 1):
+            last, row[0] = row[0], i
+            for j, d in enumerate(q, 1):
+                last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (c != d))
+        return 1.0 - row[m] / max(n, m, 1)
+
+    def one(x, y):
+        if x is None or y is None:
+            return None
+        x, y = sorted(set(x)), sorted(set(y))
+        partners = [[j for j, q in enumerate(y) if p == q or near(p, q) >= cut - 1e-12] for p in x]
+        taken: dict[int, int] = {}
+
+        def place(i: int, seen: set[int]) -> bool:
+            for j in partners[i]:
+                if j not in seen:
+                    seen.add(j)
+                    if j not in taken or place(taken[j], seen):
+                        taken[j] = i
+                        return True
+            return False
+
+        pairs = sum(place(i, set()) for i in range(len(x)))
+        return pairs / max(len(x) + len(y) - pairs, 1)
+
+    return pd.Series([one(x, y) for x, y in zip(a, b)], dtype="float64")
+
+
 def soft_jaccard(a: Column, b: Column, cut: float = 0.85) -> Column:
-    """Words match if their normalised Levenshtein reaches the cut: mean of both sides' matched words against the union.
+    """Share of words that pair off one to one, of all words of both sides, a pair once.
 
-    matches = the smaller of the two sides' numbers of words that have a partner.
+    Two words may pair if their normalised Levenshtein reaches the cut; the most pairs count.
     """
-    x, y = F.array_distinct(a), F.array_distinct(b)
-    near = lambda p, q: F.when(F.greatest(F.length(p), F.length(q)) == 0, True).otherwise(1.0 - F.levenshtein(p, q) / F.greatest(F.length(p), F.length(q)) >= cut)
-    left = F.size(F.filter(x, lambda p: F.exists(y, lambda q: near(p, q))))
-    right = F.size(F.filter(y, lambda q: F.exists(x, lambda p: near(p, q))))
-    m = F.least(left, right)
-    return F.when(x.isNotNull() & y.isNotNull(), F.when(F.size(x) + F.size(y) > 0, m / (F.size(x) + F.size(y) - m)).otherwise(0.0))
+
+    @F.pandas_udf("double")
+    def scored(x: pd.Series, y: pd.Series) -> pd.Series:
+        return _soft_matches(x, y, cut)
+
+    return scored(a, b)
 
 
 def numeric(a: Column, b: Column) -> Column:

@@ -46,9 +46,13 @@ class TypedGraph:
 
 @dataclass(frozen=True)
 class SummaryGraph:
+    """links and grams, where known: C'GC and C'C of these memberships, so that no step makes them again."""
+
     member: DataFrame
     superlinks: DataFrame
     trace: tuple[dict, ...] = ()
+    links: DataFrame | None = None
+    grams: DataFrame | None = None
 
 
 @dataclass(frozen=True)

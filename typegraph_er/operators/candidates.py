@@ -35,6 +35,17 @@ def minhash(tokens: DataFrame, bands: int = 16, rows: int = 3) -> DataFrame:
     return t.join(t.select(F.col("x").alias("y"), "band", "key"), ["band", "key"]).where("x < y").select("x", "y").distinct()
 
 
+def deletions(labels: DataFrame, least: int = 4) -> DataFrame:
+    """(x, y), x < y, of labels (x, label) that are equal once at most one character is left out of each.
+
+    A label has one key more than characters, so keys grow with the labels' length and not
+    with their number. Labels shorter than `least` are left out.
+    """
+    drop = F.expr("array_distinct(concat(array(label), transform(sequence(1, length(label)), i -> concat(substring(label, 1, i - 1), substring(label, i + 1)))))")
+    t = labels.where(F.length("label") >= least).select("x", F.explode(drop).alias("key"))
+    return t.join(t.select(F.col("x").alias("y"), "key"), "key").where("x < y").select("x", "y").distinct()
+
+
 def price_band(df: DataFrame, width: float, key: str = "x", price: str = "price") -> DataFrame:
     """(x, y), x < y, whose prices differ by at most width: equality of buckets, neighbours included, then the exact test."""
     d = df.where(F.col(price).isNotNull()).select(F.col(key).alias("x"), F.col(price).alias("p"), F.floor(F.col(price) / width).alias("b"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .scratch import cut
+from .scratch import cut, release
 
 
 def _signature(df: DataFrame) -> tuple:
@@ -35,7 +35,9 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         large = large.distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
-        e = cut(small.where("u <> v").distinct())
+        new = cut(small.where("u <> v").distinct())
+        release(e)
+        e = new
         after = _signature(e)
         if after == before:
             break

@@ -29,6 +29,14 @@ def cluster_links(g: TypedGraph, member: DataFrame) -> DataFrame:
     return half.join(a, ["t", "x"]).groupBy("t", "c", "u", "d").agg(F.sum(F.col("a") * F.col("h")).alias("w"))
 
 
+def links_of(g: TypedGraph, s: SummaryGraph) -> DataFrame:
+    return cluster_links(g, s.member) if s.links is None else s.links
+
+
+def grams_of(s: SummaryGraph) -> DataFrame:
+    return gram(s.member) if s.grams is None else s.grams
+
+
 def smoothed_links(superlinks: DataFrame, h: DataFrame) -> DataFrame:
     """H_t L H_u: (t, c, u, d, v)."""
     right = superlinks.join(h.select(F.col("t").alias("u"), F.col("c").alias("d"), F.col("d").alias("d2"), F.col("v").alias("hv")), ["u", "d"])
@@ -52,8 +60,8 @@ def link_term(g: TypedGraph, s: SummaryGraph) -> DataFrame:
     """One row (j_link): sum G^2 - 2 <M, L> + <H L H, L>."""
     on = ["t", "c", "u", "d"]
     flat = g.edges.agg(F.coalesce(F.sum(F.col("w") * F.col("w")), F.lit(0.0)).alias("a"))
-    ml = cluster_links(g, s.member).withColumnRenamed("w", "m").join(s.superlinks, on).agg(F.coalesce(F.sum(F.col("m") * F.col("w")), F.lit(0.0)).alias("b"))
-    hlh = smoothed_links(s.superlinks, gram(s.member)).join(s.superlinks, on).agg(F.coalesce(F.sum(F.col("v") * F.col("w")), F.lit(0.0)).alias("c"))
+    ml = links_of(g, s).withColumnRenamed("w", "m").join(s.superlinks, on).agg(F.coalesce(F.sum(F.col("m") * F.col("w")), F.lit(0.0)).alias("b"))
+    hlh = smoothed_links(s.superlinks, grams_of(s)).join(s.superlinks, on).agg(F.coalesce(F.sum(F.col("v") * F.col("w")), F.lit(0.0)).alias("c"))
     return flat.join(ml).join(hlh).select((F.col("a") - 2 * F.col("b") + F.col("c")).alias("j_link"))
 
 

@@ -6,12 +6,18 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Only for local sessions, whose driver and executors are one process.
 DEFAULT_DIR = "/tmp/checkpoints/typegraph_er"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the cluster names in spark.checkpoint.dir; a default only where it is unset."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or DEFAULT_DIR).rstrip("/")
+    """The folder that the cluster names in spark.checkpoint.dir; a default only in a local session where it is unset."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        if not spark.conf.get("spark.master", "local").startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        named = DEFAULT_DIR
+    return named.rstrip("/")
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -23,4 +29,17 @@ def cut(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._cut_path = path
+    return out
+
+
+def release(*tables: DataFrame | None) -> None:
+    """Delete the tables behind results of cut that nothing will read again. Others are left alone."""
+    for df in tables:
+        path = getattr(df, "_cut_path", None)
+        if path:
+            jvm = df.sparkSession._jvm
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(where, True)
+            df._cut_path = None

@@ -9,10 +9,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import MEMBER, SolveConfig, SummaryGraph, TypedGraph
+from .components import components
 from .objective import cluster_links, joint
 from .scratch import cut
 from .search import guarded_step
-from .updates import inner_loop
+from .updates import discard, inner_loop, known, update_links
 
 
 def start_value(x: Column, c: Column) -> Column:
@@ -53,16 +54,23 @@ def summarize(g: TypedGraph, cfg: SolveConfig = SolveConfig()) -> SummaryGraph:
     """The whole method: search, then updates, until the objective settles. All state stays in tables."""
     s, trace, last = init_state(g, cfg), [], None
     for k in range(cfg.outer):
-        removed = 0
+        removed, counts = 0, {}
         if k or cfg.search_first:
-            s, removed = guarded_step(g, s, cfg)
-        s = inner_loop(g, s, cfg)
+            new, removed = guarded_step(g, s, cfg)
+            discard(s, new)
+            s = new
+        s = inner_loop(g, s, cfg, counts)
+        if cfg.normalize == "round":
+            new = known(g, SummaryGraph(cut(normalised(s.member)), s.superlinks))
+            new = replace(new, superlinks=cut(update_links(g, new, cfg)))
+            discard(s, new)
+            s = new
         j = joint(g, s, cfg.lam, cfg.pair_counting).first()
-        trace.append({"round": k, "removed": removed, "j_sim": j.j_sim, "j_link": j.j_link, "j": j.j})
+        trace.append({"round": k, "removed": removed, "sweeps": counts.get("sweeps", 0), "j_sim": j.j_sim, "j_link": j.j_link, "j": j.j})
         if last is not None and abs(last - j.j) <= cfg.tol * max(abs(last), 1e-300) and not removed:
             break
         last = j.j
-    return SummaryGraph(s.member, s.superlinks, tuple(trace))
+    return SummaryGraph(s.member, s.superlinks, tuple(trace), s.links, s.grams)
 
 
 def summarize_fixed(g: TypedGraph, member: DataFrame, cfg: SolveConfig = SolveConfig()) -> SummaryGraph:
@@ -79,34 +87,66 @@ def fixed_start(g: TypedGraph, p: dict[str, int], cfg: SolveConfig = SolveConfig
     return normalised(m) if cfg.normalize in ("row", "round") else m
 
 
-def block_local(g: TypedGraph, blocks: DataFrame, cfg: SolveConfig = SolveConfig(), most: int = 2_000_000) -> DataFrame:
-    """(t, x, c, v) of graphs solved one block a task with sparse arrays. blocks: (t, x, block).
+def blocks(g: TypedGraph) -> DataFrame:
+    """(t, x, block) of the vertices with similarities: parts that no similarity and no edge between such vertices joins.
 
-    Edges and similarities inside a block count; those across blocks do not. A block of more
-    than `most` edges and similarities is refused: use summarize, which has no such bound.
+    A vertex without similarities has one super node from the start and, with normalised rows,
+    keeps it; a solve of one part with those neighbours given is the whole solve's, but for
+    thresholds and convergence, which are then the part's own.
     """
-    end = blocks.select(F.col("t").alias("u"), F.col("x").alias("y"), F.col("block").alias("block2"))
-    e = g.edges.join(blocks, ["t", "x"]).join(end, ["u", "y"]).where("block = block2").select("block", "t", "x", "u", "y", F.col("w").alias("s"))
-    i = g.similarities().withColumn("u", F.col("t")).join(blocks, ["t", "x"]).join(end, ["u", "y"]).where("block = block2").select("block", "t", "x", "u", "y", "s")
-    alone = blocks.select("block", "t", "x", F.col("t").alias("u"), F.col("x").alias("y"), F.lit(0.0).alias("s"))
-    rows = e.unionByName(i).unionByName(alone)
-    big = rows.groupBy("block").count().agg(F.max("count")).first()[0] or 0
-    if big > most:
-        raise ValueError(f"a block has {big} rows, more than {most}; use summarize")
-    types = g.types
+    name = lambda t, x: F.xxhash64(t, x)  # noqa: E731  # parts that collide would only be solved together
+    active = cut(g.similarities().select("t", "x").distinct())
+    e = g.edges.join(active, ["t", "x"]).join(active.select(F.col("t").alias("u"), F.col("x").alias("y")), ["u", "y"])
+    pairs = g.similarities().select(name("t", "x").alias("a"), name("t", "y").alias("b")).unionByName(e.select(name("t", "x").alias("a"), name("u", "y").alias("b")))
+    found = components(pairs)
+    return active.withColumn("id", name("t", "x")).join(found, "id").select("t", "x", F.col("component").alias("block"))
 
-    def solve(pdf: pd.DataFrame) -> pd.DataFrame:
-        from .local import solve_arrays
 
-        return solve_arrays(pdf, types, cfg)
+def block_rows(g: TypedGraph, parts: DataFrame) -> DataFrame:
+    """(block, t, x, u, y, s): each block's edges, similarities and, with s = 0, its own vertices. parts: (t, x, block)."""
+    end = parts.select(F.col("t").alias("u"), F.col("x").alias("y"), "block")
+    e = g.edges.join(parts, ["t", "x"]).select("block", "t", "x", "u", "y", F.col("w").alias("s"))
+    e = e.unionByName(g.edges.join(end, ["u", "y"]).select("block", "t", "x", "u", "y", F.col("w").alias("s"))).distinct()
+    i = g.similarities().join(parts, ["t", "x"]).select("block", "t", "x", F.col("t").alias("u"), "y", "s")
+    return e.unionByName(i).unionByName(parts.select("block", "t", "x", F.col("t").alias("u"), F.col("x").alias("y"), F.lit(0.0).alias("s")))
 
-    return rows.groupBy("block").applyInPandas(solve, MEMBER)
 
+def block_local(g: TypedGraph, parts: DataFrame, cfg: SolveConfig = SolveConfig()) -> DataFrame:
+    """(t, x, c, v) of the vertices of parts (t, x, block), one block a task with sparse arrays. A block must fit a task."""
+    types = g.types
+
+    def solve(pdf: pd.DataFrame) -> pd.DataFrame:
+        from .local import solve_arrays
 
-def in_one_block(g: TypedGraph, cfg: SolveConfig = SolveConfig(), most: int = 2_000_000) -> DataFrame:
-    """block_local with the whole graph as one block: for graphs of the experiments' size."""
-    v = g.vertices.select(F.col("vtype").alias("t"), F.col("vid").alias("x")).distinct().withColumn("block", F.lit(0))
-    return block_local(g, v, cfg, most)
+        own = pdf[(pdf.t == pdf.u) & (pdf.x == pdf.y)][["t", "x"]]
+        return solve_arrays(pdf, types, cfg).merge(own, on=["t", "x"])[["t", "x", "c", "v"]]
+
+    return block_rows(g, parts).groupBy("block").applyInPandas(solve, MEMBER)
+
+
+def resolve(g: TypedGraph, cfg: SolveConfig = SolveConfig(), most: int = 500_000) -> DataFrame:
+    """(t, x, c, v) of every vertex. Blocks of up to `most` rows are solved a task each, larger ones by the distributed method together."""
+    g = TypedGraph(g.types, cut(g.vertices), cut(g.edges), cut(g.similarities()))
+    parts = cut(blocks(g))
+    sizes = cut(block_rows(g, parts).groupBy("block").agg(F.count(F.lit(1)).alias("n")))
+    small = cut(block_local(g, parts.join(sizes.where(F.col("n") <= most), "block").select("t", "x", "block"), cfg))
+    out = small
+    large = parts.join(sizes.where(F.col("n") > most), "block").select("t", "x", "block")
+    if not sizes.where(F.col("n") > most).isEmpty():
+        inside = cut(large)
+        rows = block_rows(g, inside)
+        e = rows.where("t <> u").select("t", "x", "u", "y", F.col("s").alias("w"))
+        v = e.select("t", "x").unionByName(e.select(F.col("u").alias("t"), F.col("y").alias("x"))).unionByName(inside.select("t", "x")).distinct()
+        part = TypedGraph(g.types, v.select(F.col("t").alias("vtype"), F.col("x").alias("vid"), F.lit("").alias("label")), e, g.similarities().join(inside, ["t", "x"], "left_semi"))
+        found = summarize(TypedGraph(part.types, cut(part.vertices), cut(part.edges), cut(part.similarities())), cfg).member
+        out = out.unionByName(found.join(inside, ["t", "x"], "left_semi").select("t", "x", "c", "v"))
+    alone = g.vertices.select(F.col("vtype").alias("t"), F.col("vid").alias("x")).distinct().join(parts, ["t", "x"], "left_anti")
+    return out.unionByName(alone.select("t", "x", F.col("x").alias("c"), F.lit(1.0).alias("v")))
+
+
+def whole(g: TypedGraph) -> DataFrame:
+    """All vertices as one block, for block_local on graphs known to fit a task."""
+    return g.vertices.select(F.col("vtype").alias("t"), F.col("vid").alias("x")).distinct().withColumn("block", F.lit(0).cast("long"))
 
 
 def ablations(cfg: SolveConfig) -> dict[str, SolveConfig]:

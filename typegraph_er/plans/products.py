@@ -15,7 +15,6 @@ from ..operators.scratch import cut
 from .. import workloads
 
 CAP = 50
-TIGHT = SolveConfig(outer=4, inner=4)
 
 
 def offers(spark, sf_dir) -> DataFrame:
@@ -146,15 +145,27 @@ def w5_sizes(spark, sf_dir):
     return out
 
 
+def word_similarity(g: TypedGraph, cut_: float = 0.93) -> DataFrame:
+    """(x, y, s) both ways: Jaro-Winkler of words an edit apart; each word's best alone."""
+    v = g.vertices.where("vtype = 'word'").select(F.col("vid").alias("x"), "label")
+    p = candidates.deletions(v).join(v.withColumnRenamed("label", "a"), "x").join(v.select(F.col("x").alias("y"), F.col("label").alias("b")), "y")
+    p = p.select("x", "y", S.jaro_winkler(F.col("a"), F.col("b")).alias("s")).where(F.col("s") >= cut_)
+    return candidates.sparsify(p.unionByName(p.select(F.col("y").alias("x"), F.col("x").alias("y"), "s")), 1)
+
+
+def both_ways(d: DataFrame, column: str, least: float) -> DataFrame:
+    """(x, y, s) both ways of scored pairs above `least`; each vertex's three best."""
+    d = d.where(F.col(column) > least).select("x", "y", F.col(column).alias("s"))
+    return candidates.sparsify(d.unionByName(d.select(F.col("y").alias("x"), F.col("x").alias("y"), "s")), 3)
+
+
 def graph_with_sims(records: DataFrame, kind: str) -> TypedGraph:
-    """kind "graph": common neighbours weighted by inverse log degree; "string": title trigrams; each vertex's three best."""
+    """kind "graph": common neighbours weighted by inverse log degree; "string": title trigrams, and Jaro-Winkler of words; each product's three best."""
     g = workloads.offers_graph(records)
     if kind == "graph":
-        s = candidates.sparsify(simgraph.weighted_common_neighbours(g, "product", CAP), 3)
-    else:
-        d = scored(records, candidate_pairs(records)).where("name > 0.5").select("x", "y", F.col("name").alias("s"))
-        s = candidates.sparsify(d.unionByName(d.select(F.col("y").alias("x"), F.col("x").alias("y"), "s")), 3)
-    return g.with_similarity("product", cut(s))
+        return g.with_similarity("product", cut(candidates.sparsify(simgraph.weighted_common_neighbours(g, "product", CAP), 3)))
+    g = g.with_similarity("product", cut(both_ways(scored(records, candidate_pairs(records)), "name", 0.5)))
+    return g.with_similarity("word", cut(word_similarity(g)))
 
 
 def w6_density(spark, sf_dir):
@@ -166,38 +177,41 @@ def w6_density(spark, sf_dir):
 
 
 def m15_entities(spark, sf_dir) -> DataFrame:
-    """(t, x, entity) of the method with string similarity, solved block by block of similar products and their words."""
-    g = graph_with_sims(offers(spark, sf_dir), "string")
-    return decode.assign(solve.in_one_block(g, TIGHT))
+    """(t, x, entity) of the method with common neighbours, solved to its end in blocks of similar products with their words."""
+    return decode.assign(solve.resolve(graph_with_sims(offers(spark, sf_dir), "graph")))
 
 
-def m15_distributed(spark, sf_dir) -> DataFrame:
-    """The trace of one distributed round on the product graph: objective after a search and a sweep."""
-    g = graph_with_sims(offers(spark, sf_dir), "string")
-    g = TypedGraph(g.types, cut(g.vertices), cut(g.edges), cut(g.similarities()))
-    s = solve.summarize(g, SolveConfig(outer=1, inner=1, search_first=False))
-    return spark.createDataFrame([(t["round"], t["removed"], t["j_sim"], t["j_link"], t["j"]) for t in s.trace], "round int, removed int, j_sim double, j_link double, j double")
+def quality_rows(found: dict[str, DataFrame], truth: DataFrame, scope: str) -> DataFrame:
+    """(method, t, tp, predicted, actual, p, r, f) of entities by method, each made a table before the union."""
+    out = None
+    for name, a in found.items():
+        q = evaluate.pairs(a, truth, scope).select(F.lit(name).alias("method"), "t", "tp", "predicted", "actual", *[F.round(c, 4).alias(c) for c in "prf"])
+        q = cut(q)
+        out = q if out is None else out.unionByName(q)
+    return out
 
 
 def w4_quality_graph(spark, sf_dir) -> DataFrame:
-    """Precision, recall and F of the graph methods and of match-merge, across sources."""
+    """Precision, recall and F of the graph methods and of match-merge on products, across sources."""
     r = cut(offers(spark, sf_dir))
-    t = r.select(F.lit("product").alias("t"), F.col("rid").alias("x"), "entity", "source")
+    t = cut(r.select(F.lit("product").alias("t"), F.col("rid").alias("x"), "entity", "source"))
+    g = workloads.offers_graph(r)
     found = {
-        "TGS-graph": decode.assign(solve.in_one_block(graph_with_sims(r, "graph"), TIGHT)),
-        "TGS-string": decode.assign(solve.in_one_block(graph_with_sims(r, "string"), TIGHT)),
-        "MDL": mdl.summarize(workloads.offers_graph(r).edges, workloads.offers_graph(r).vertices, rounds=2, max_degree=CAP),
-        "match-merge": b7_match_merge(spark, sf_dir).select(F.lit("product").alias("t"), "x", "entity"),
+        "TGS-graph": decode.assign(solve.resolve(graph_with_sims(r, "graph"))),
+        "TGS-string": decode.assign(solve.resolve(graph_with_sims(r, "string"))),
+        "MDL": mdl.summarize(cut(g.edges), cut(g.vertices), max_degree=CAP),
+        "match-merge": match_merge(r).select(F.lit("product").alias("t"), "x", "entity"),
     }
-    out = None
-    for name, a in found.items():
-        q = evaluate.pairs(a.where("t = 'product'"), t, "cross_source").select(F.lit(name).alias("method"), "t", "tp", "predicted", "actual", *[F.round(c, 4).alias(c) for c in "prf"])
-        out = q if out is None else out.unionByName(q)
-    return out
+    return quality_rows(found, t, "cross_source")
 
 
 def b7_match_merge(spark, sf_dir) -> DataFrame:
-    r = offers(spark, sf_dir).select(F.col("rid").alias("x"), F.array("title").alias("title"), F.array_compact(F.array("price")).alias("price"), F.array_compact(F.array("manufacturer")).alias("manufacturer"), "description")
+    return match_merge(offers(spark, sf_dir))
+
+
+def match_merge(records: DataFrame) -> DataFrame:
+    """(x, entity): records merge until no pair of merged ones matches."""
+    r = records.select(F.col("rid").alias("x"), F.array("title").alias("title"), F.array_compact(F.array("price")).alias("price"), F.array_compact(F.array("manufacturer")).alias("manufacturer"), "description")
 
     def cands(state):
         every = F.array_distinct(F.flatten(F.array(F.flatten(F.transform("title", lambda s: words(s))), F.coalesce("description", F.array().cast("array<string>")))))
@@ -210,12 +224,12 @@ def b7_match_merge(spark, sf_dir) -> DataFrame:
         return (name > 0.6) & (price > 0.5) & (S.cosine(F.col("a_description"), F.col("b_description")) > 0.5)
 
     union = lambda c: F.array_sort(F.array_distinct(F.flatten(F.collect_list(c))))
-    return matchmerge.resolve(r, cands, decide, {c: union for c in ("title", "price", "manufacturer", "description")}, 3)
+    return matchmerge.resolve(r, cands, decide, {c: union for c in ("title", "price", "manufacturer", "description")})
 
 
 def b8_mdl(spark, sf_dir) -> DataFrame:
     g = workloads.offers_graph(offers(spark, sf_dir))
-    return mdl.summarize(g.edges, g.vertices, rounds=2, max_degree=CAP)
+    return mdl.summarize(g.edges, g.vertices, max_degree=CAP)
 
 
 def a11_start_bits(spark, sf_dir) -> DataFrame:
@@ -257,7 +271,7 @@ def o24_true_components(spark, sf_dir) -> DataFrame:
     return components(_truth(offers(spark, sf_dir)), "x", "y")
 
 
-QUERIES = {f.__name__: f for f in (w1_offers, w1_edges, w1_stats, m18_weighted_neighbours, m19_neighbour_count, m29_sparsify, o40_degree_cap, s_scores, b1_conjunctive, b4_weighted, b9_pairwise, w4_quality_pairs, w7_grid_coarse, w7_grid_fine, a12_blocking, w17_null_sweep, w5_sizes, w6_density, m15_entities, m15_distributed, w4_quality_graph, b7_match_merge, b8_mdl, a11_start_bits, w10_counts, w11_cooccurrence, m4_from_spec, m5_triples, o24_true_components)}
+QUERIES = {f.__name__: f for f in (w1_offers, w1_edges, w1_stats, m18_weighted_neighbours, m19_neighbour_count, m29_sparsify, o40_degree_cap, s_scores, b1_conjunctive, b4_weighted, b9_pairwise, w4_quality_pairs, w7_grid_coarse, w7_grid_fine, a12_blocking, w17_null_sweep, w5_sizes, w6_density, m15_entities, w4_quality_graph, b7_match_merge, b8_mdl, a11_start_bits, w10_counts, w11_cooccurrence, m4_from_spec, m5_triples, o24_true_components)}
 
 LETTERS = r"list_filter(string_split_regex(lower(text), '[^\p{L}]+'), lambda s: length(s) > 0)"
 ID = "('0x' || substr(md5({0}), 1, 15))::BIGINT"
