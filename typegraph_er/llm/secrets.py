@@ -1,8 +1,10 @@
 """Secret scans: fixed patterns, and formats inferred from labelled credentials.
 
-The formats are probabilistic automata learned by merging compatible states of a prefix tree
-(frequencies compared with Hoeffding's bound). Every token of a text that is long enough is
-scored by its likelihood under the automata against that under ordinary tokens.
+The credentials that the fixed patterns name are told apart by length and kinds of characters;
+each such format is a probabilistic automaton, learned by merging compatible states of its
+prefix tree (frequencies compared with Hoeffding's bound). So are the ordinary tokens, by kinds
+of characters. Every token of a text, whatever it looks like, is scored by its likelihood under
+the formats against that under ordinary tokens.
 """
 
 from __future__ import annotations
@@ -14,6 +16,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators.scratch import cut
@@ -23,7 +26,9 @@ KINDS = ("assign", "access", "hex", "format")
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")
-TOKEN = re.compile(r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z0-9+/_=-]*[0-9])[A-Za-z0-9+/_=-]{16,}(?![A-Za-z0-9+/_=-])")
+#: All that may be a credential.
+TOKEN = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{8,}(?![A-Za-z0-9+/_=-])")
+LETTERS = 67  # characters of a token, and its end
 
 
 def base_spans(text: str) -> list[tuple[int, int, str]]:
@@ -36,21 +41,25 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 
 
 def symbol(c: str) -> str:
-    """Character class: lower, upper, digit, or the character itself."""
+    """Kind of a character: lower, upper, digit, or the character itself."""
     return "a" if "a" <= c <= "z" else "A" if "A" <= c <= "Z" else "0" if "0" <= c <= "9" else c
 
 
+def kinds(token: str) -> str:
+    return "".join(sorted(set(map(symbol, token))))
+
+
 class Automaton:
-    """A deterministic probabilistic automaton over character classes."""
+    """A deterministic probabilistic automaton over characters."""
 
-    def __init__(self, strings: list[str], alpha: float = 0.01, depth: int = 48):
-        """strings: training set, repeats count. Longer tails than depth are dropped from training."""
+    def __init__(self, strings: list[str], alpha: float = 0.01):
+        """strings: training set of any size, repeats count."""
         self.next: list[dict[str, int]] = [{}]
         self.pass_: list[dict[str, int]] = [{}]
         self.end: list[int] = [0]
         for s in strings:
             at = 0
-            for c in map(symbol, s[:depth]):
+            for c in s:
                 self.pass_[at][c] = self.pass_[at].get(c, 0) + 1
                 if c not in self.next[at]:
                     self.next[at][c] = len(self.next)
@@ -99,12 +108,12 @@ class Automaton:
                     self.next[p][c] = r
 
     def _merge_all(self) -> None:
-        red = [0]
+        red, known = [0], {0}
         while True:
-            blue = sorted({(q, p, c) for p in red for c, q in self.next[p].items() if q not in red})
-            if not blue:
+            blue = min(((q, p, c) for p in red for c, q in self.next[p].items() if q not in known), default=None)
+            if blue is None:
                 break
-            q, p, c = blue[0]
+            q, p, c = blue
             for r in red:
                 if self._compatible(r, q):
                     self.next[p][c] = r
@@ -112,46 +121,68 @@ class Automaton:
                     break
             else:
                 red.append(q)
+                known.add(q)
         keep = {q: i for i, q in enumerate(red)}
         self.next = [{c: keep[self.next[q][c]] for c in self.next[q]} for q in red]
         self.pass_, self.end = [self.pass_[q] for q in red], [self.end[q] for q in red]
+        self.total = [self._seen(q) for q in range(len(red))]
 
-    def log_likelihood(self, s: str, alphabet: int = 12) -> float:
-        """Mean log-probability a symbol, with a count of 0.5 for what was never seen."""
-        q, total, n = 0, 0.0, 0
-        for c in map(symbol, s):
-            seen = self._seen(q) if q >= 0 else 0
-            total += math.log(((self.pass_[q].get(c, 0) if q >= 0 else 0) + 0.5) / (seen + 0.5 * alphabet))
-            q = self.next[q].get(c, -1) if q >= 0 else -1
-            n += 1
-        return total / max(n, 1)
+    def log_likelihood(self, s: str, weight: float = 0.1) -> float:
+        """Log-probability of the characters of s; each character counts `weight` more than it was seen. An unseen one leaves the state as it is."""
+        q, total = 0, 0.0
+        for c in s:
+            total += math.log((self.pass_[q].get(c, 0) + weight) / (self.total[q] + weight * LETTERS))
+            q = self.next[q].get(c, q)
+        return total
 
 
 class Formats:
-    """Automata of credentials by kind, against one of ordinary tokens."""
-
-    def __init__(self, labelled: dict[str, list[str]], ordinary: list[str], margin: float = 0.35, least: int = 20):
-        """A kind with fewer than `least` credentials teaches nothing."""
-        self.secret = [Automaton(v) for _, v in sorted(labelled.items()) if len(v) >= least]
-        self.ordinary = Automaton(ordinary) if len(ordinary) >= least else None
-        self.margin = margin
+    """Automata of credentials, one a format, against those of ordinary tokens, one a set of character kinds."""
+
+    def __init__(self, labelled: dict[str, list[str]], ordinary: list[str], margin: float = 6.0, other_length: float = 1e-4):
+        """Formats are learned from any number of credentials; few of them only give flat automata.
+
+        Every second ordinary token is held out: the cut lies `margin` above the best score among
+        those, and at least at the margin. Ordinary tokens of a format's length and kinds teach
+        nothing, as they may be credentials without a label. other_length: how likely a format
+        has a length that was never seen.
+        """
+        shapes: dict[tuple[int, str], list[str]] = {}
+        for _, values in sorted(labelled.items()):
+            for v in values:
+                shapes.setdefault((len(v), kinds(v)), []).append(v)
+        self.secret = [(n, Automaton(v)) for (n, _), v in sorted(shapes.items())]
+        plain: dict[str, list[str]] = {}
+        for v in sorted(ordinary):
+            if (len(v), kinds(v)) not in shapes:
+                plain.setdefault(kinds(v), []).append(v)
+        self.ordinary = [Automaton(v[::2]) for _, v in sorted(plain.items())]
+        self.other_length = math.log(other_length)
+        self.held: dict[str, bool] = {}
+        self.cut = margin + max([0.0, *(self.score(t) for v in plain.values() for t in v[1::2])])
 
     def score(self, token: str) -> float:
+        """Log-odds of the likeliest format against the likeliest ordinary automaton."""
         if not self.secret:
             return -math.inf
-        best = max(a.log_likelihood(token) for a in self.secret)
-        return best - (self.ordinary.log_likelihood(token) if self.ordinary else math.log(1 / 12))
+        flat = -len(token) * math.log(LETTERS)
+        plain = max([flat, *(a.log_likelihood(token) for a in self.ordinary)])
+        return max(a.log_likelihood(token) + (0.0 if n == len(token) else self.other_length) for n, a in self.secret) - plain
 
-    def is_secret(self, token: str) -> bool:
-        kinds = {symbol(c) for c in token}
-        return "0" in kinds and len(kinds & {"a", "A"}) >= 1 and len(set(token)) >= 8 and self.score(token) > self.margin
+    def is_secret(self, token: str, most: int = 200_000) -> bool:
+        """Whether the score passes the cut; a bounded number of answers is remembered."""
+        if token not in self.held:
+            if len(self.held) >= most:
+                self.held.clear()
+            self.held[token] = self.score(token) > self.cut
+        return self.held[token]
 
 
 LABELLED = pa.schema([("kind", pa.string()), ("value", pa.string())])
 
 
 def labelled(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Credentials that the fixed patterns name, and tokens that they leave (kind ordinary); repeats stay."""
+    """Credentials that the fixed patterns name, and tokens that they leave (kind: their character kinds after a colon); repeats stay."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -166,24 +197,26 @@ def labelled(docs: DataFrame, text: str = "text") -> DataFrame:
                 rows.update((k, t[s:e]) for s, e, k in spans if k != "assign")
                 for m in TOKEN.finditer(t):
                     if not any(s < m.end() and m.start() < e for s, e, _ in spans):
-                        rows.add(("ordinary", m[0]))
+                        rows.add((f":{kinds(m[0])}", m[0]))
             yield batch(LABELLED, *(zip(*rows) if rows else [[], []]))
 
     return docs.select(text).mapInArrow(run, "kind string, value string")
 
 
-def train(docs: DataFrame, text: str = "text", sample: int = 1500, **kw) -> Formats:
-    """Formats from the `sample` distinct values of each kind that come first by a hash; all documents are read."""
-    found = cut(labelled(docs, text).distinct()).withColumn("h", F.xxhash64("value"))
-    every = None
-    for kind in ("assign", "access", "hex", "ordinary"):
-        rows = found.where(F.col("kind") == kind).orderBy("h", "value").limit(sample).select("kind", "value")
-        every = rows if every is None else every.unionByName(rows)
+def train(docs: DataFrame, text: str = "text", sample: int = 600, plain: int = 400, **kw) -> Formats:
+    """Formats from the distinct values that come first by a hash: `sample` of each kind of credential, `plain` ordinary tokens of each set of character kinds.
+
+    All documents are read. Empty table, null texts and texts without credentials: no formats,
+    so that nothing is added to the fixed patterns. Repeats count once. Other columns play no part.
+    """
+    found = cut(labelled(docs, text).distinct())
+    order = F.row_number().over(W.partitionBy("kind").orderBy(F.xxhash64("value"), "value"))
+    rows = found.withColumn("r", order).where(F.col("r") <= F.when(F.col("kind").startswith(":"), plain).otherwise(sample)).where(F.col("r") <= max(sample, plain)).select("kind", "value")  # ranks beyond the sample are dropped before the shuffle
     values: dict[str, list[str]] = {}
-    for r in every.collect():
+    for r in rows.collect():
         values.setdefault(r.kind, []).append(r.value)
-    ordinary = sorted(values.pop("ordinary", []))
-    return Formats({k: sorted(v) for k, v in values.items()}, ordinary, **kw)
+    ordinary = sorted(v for k, vs in values.items() if k.startswith(":") for v in vs)
+    return Formats({k: sorted(v) for k, v in values.items() if not k.startswith(":")}, ordinary, **kw)
 
 
 def spans(text: str, formats: Formats | None) -> list[tuple[int, int, str]]:
@@ -203,7 +236,7 @@ FOUND = pa.schema([("doc_id", pa.int64()), ("n_assign", pa.int64()), ("n_access"
 
 
 def scan(docs: DataFrame, formats: Formats, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """Spans of every row; null text counts as empty."""
+    """Spans of every row, in code points; null text counts as empty. Empty table: empty result. Rows that repeat an id are rows of their own; other columns play no part."""
     shared = docs.sparkSession.sparkContext.broadcast(formats)  # as many states as the bounded sample gives, at most
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -220,7 +253,7 @@ def scan(docs: DataFrame, formats: Formats, text: str = "text", key: str = "doc_
 
 
 def redact(docs: DataFrame, formats: Formats, text: str = "text", mark: str = "[SECRET]") -> DataFrame:
-    """docs with every span of their text replaced by a mark; null text stays null."""
+    """docs, all columns as given, with every span of their text replaced by a mark; spans that overlap get one. Null text stays null."""
     shared = docs.sparkSession.sparkContext.broadcast(formats)
     names, at = docs.columns, docs.columns.index(text)
 
@@ -245,5 +278,6 @@ def redact(docs: DataFrame, formats: Formats, text: str = "text", mark: str = "[
 
 
 def op7_secret_formats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Formats learned from all documents, and the spans of each."""
     docs = table(spark, sf_dir, "documents")
     return scan(docs, train(docs))
