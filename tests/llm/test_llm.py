@@ -236,6 +236,32 @@ def test_secret_spans_and_formats():
     assert sum(f.is_secret(f"section-{rng.randint(1, 99)}-of-the-{word(rng)}-chapter") for _ in range(100)) <= 5
 
 
+def test_formats_find_credentials_without_a_label(spark):
+    """Two planted formats, each labelled by a keyword in few documents and bare in others; removing the formats loses them."""
+    rng = random.Random(4)
+    some = "ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnpqrstuvwxyz23456789"
+    make = [lambda: "ghp_" + "".join(rng.choice(some) for _ in range(36)), lambda: "".join(rng.choice("0123456789abcdef") for _ in range(24))]
+    talk = lambda: " ".join(word(rng) + word(rng) for _ in range(30)) + f" 555-{rng.randint(1000, 9999)} {rng.randint(10**15, 10**16)} mail{rng.randint(0, 9)}"
+    rows, bare = [], {}
+    for i in range(240):
+        t = talk()
+        if i < 60:
+            t += f" api_key={make[i % 2]()}"
+        elif i < 140:
+            bare[i] = make[i % 2]()
+            t += f" see {bare[i]} there"
+        rows.append((i, t))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    f = secrets.train(docs)
+    got = {r.doc_id: r.spans for r in secrets.scan(docs, f).collect()}
+    texts = dict(rows)
+    assert sum(f"format:{texts[i].index(s)}:{texts[i].index(s) + len(s)}" in got[i] for i, s in bare.items()) >= 0.9 * len(bare)
+    assert sum("format" in got[i] for i in texts if i not in bare) <= 2
+    none = secrets.Formats({}, [])
+    assert all(r.spans == "" for r in secrets.scan(docs.where("doc_id >= 60"), none).collect())
+    assert any(len(a.next) > 4 for _, a in f.secret), "the prefix ghp_ is a chain of states"
+
+
 def test_secret_scan_and_redaction(spark, docs):
     rows, df = docs
     more = df.unionByName(spark.createDataFrame([(500, "api_key=abcdefgh12345678 end", "en", "s", 1)], DOCS))
@@ -259,6 +285,17 @@ def test_urls(spark):
     assert urls.judge(spark.createDataFrame([], "page_id long, url string")).count() == 0
 
 
+def test_mined_url_rules_find_hosts_that_no_list_names(spark):
+    rows = [(i, f"http://www.casino-win.com/en/{i}") for i in range(60)] + [(100 + i, f"http://{chr(97 + i % 20)}x.net/en/{i}") for i in range(200)] + [(400, "http://mega-win.net/en/1"), (400, "http://mega-win.net/en/1"), *[(401 + i, f"http://by-hand.net/en/{i}") for i in range(12)]]
+    d = spark.createDataFrame([(i, u, 7, "x") for i, u in rows], "page_id long, url string, number int, verdict string")
+    with_, without = ({r.page_id: r.verdict for r in urls.judge(d, **kw).collect()} for kw in ({}, {"support": 1.0}))
+    assert (with_[400], without[400]) == ("block", "allow")
+    assert all(with_[i] == "block" for i in range(60)) and all(with_[100 + i] == "allow" for i in range(200))
+    assert urls.judge(d).columns == ["page_id", "url", "number", "host", "path", "rule", "verdict"] and urls.judge(d).count() == len(rows)
+    marked = spark.createDataFrame([(f"http://by-hand.net/en/{i}", "block") for i in range(11)], "url string, verdict string")
+    assert {r.page_id: r.verdict for r in urls.judge(d, labels=marked).collect()}[412] == "block"
+
+
 def test_pages(spark):
     def page(i, body):
         return f'<html><head><title>t</title><style>p{{}}</style></head><body><nav><ul><li>Home</li></ul></nav><div class="cookie-notice">ok?</div><article><h1>T{i}</h1>{body}</article><section id="comments"><p>me too</p></section><footer>&copy; x</footer></body></html>'
