@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions.similarity import vector_cosine
 from ..model import TypedGraph
 
 
@@ -61,6 +62,22 @@ def all_pairs(df: DataFrame, key: str = "x", most: int = 20_000) -> DataFrame:
     return d.join(d.select(F.col("x").alias("y")), F.col("x") < F.col("y"))
 
 
+def nearest(queries: DataFrame, vectors: DataFrame, k: int, block: int = 5_000) -> DataFrame:
+    """(x, y, s): the k vectors of highest cosine of every query, ties to the smaller id. queries: (x, u), vectors: (y, v).
+
+    A stated set of queries against all vectors, in broadcast blocks of about `block` queries;
+    a query is not its own neighbour. Vectors without a direction have none.
+    """
+    parts = max(1, -(-queries.count() // block))
+    out = None
+    for i in range(parts):
+        part = queries.where(F.pmod(F.xxhash64("x"), F.lit(parts)) == i)
+        d = vectors.join(F.broadcast(part), F.col("x") != F.col("y")).select("x", "y", vector_cosine(F.col("u"), F.col("v")).alias("s")).where("s is not null and not isnan(s)")
+        top = d.withColumn("r", F.row_number().over(W.partitionBy("x").orderBy(F.desc("s"), "y"))).where(F.col("r") <= k).select("x", "y", "s")
+        out = top if out is None else out.unionByName(top)
+    return out
+
+
 def sparsify(sims: DataFrame, top_n: int = 3, least: float = 0.0) -> DataFrame:
     """(x, y, s): each vertex's top_n similarities of at least `least`, then made symmetric. Ties go to the smaller id."""
     r = F.row_number().over(W.partitionBy("x").orderBy(F.desc("s"), "y"))

@@ -36,13 +36,14 @@ def steps(low: float, high: float, step: float) -> list[float]:
 
 
 def two_level_grid(scored: DataFrame, truth: DataFrame, columns: list[str], coarse: float = 0.2, fine: float = 0.01, reach: int = 5) -> tuple[dict, DataFrame]:
-    """(best configuration, qualities of the finer level): a coarse grid over weights and the cut, then the cut in fine steps around the best."""
-    base = [dict(zip([*(f"w_{c}" for c in columns), "cut"], v)) for v in itertools.product(*[steps(0, 1, coarse)] * (len(columns) + 1)) if any(v[:-1])]
-    best = grid_quality(scored, truth, base, columns).orderBy(F.desc("f"), *[f"w_{c}" for c in columns], "cut").first().asDict()
-    near = [{**{f"w_{c}": best[f"w_{c}"] for c in columns}, "cut": max(0.0, round(best["cut"] + i * fine, 6))} for i in range(-reach, reach + 1)]
-    near = list({tuple(c.items()): c for c in near}.values())
+    """(best configuration, qualities of the finer level): a coarse grid over weights and the cut, then fine steps of both around the best."""
+    names = [*(f"w_{c}" for c in columns), "cut"]
+    base = [dict(zip(names, v)) for v in itertools.product(*[steps(0, 1, coarse)] * len(names)) if any(v[:-1])]
+    best = grid_quality(scored, truth, base, columns).orderBy(F.desc("f"), *names).first().asDict()
+    around = [sorted({max(0.0, round(best[n] + i * fine, 6)) for i in range(-reach, reach + 1)}) for n in names]
+    near = [dict(zip(names, v)) for v in itertools.product(*around) if any(v[:-1])]
     q = grid_quality(scored, truth, near, columns)
-    return q.orderBy(F.desc("f"), "cut").first().asDict(), q
+    return q.orderBy(F.desc("f"), *names).first().asDict(), q
 
 
 def evolve(scored: DataFrame, truth: DataFrame, columns: list[str], population: int = 16, generations: int = 5, seed: int = 3) -> dict:

@@ -6,8 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions import similarity as S
 from ..functions.text import host, letter_words, strip_html, url_path
-from ..operators import candidates, costs, evaluate
+from ..model import GraphSpec
+from ..operators import build, candidates, costs, decode, evaluate, simgraph, solve
 from ..operators.scratch import cut
 from ..streaming import edges as feed
 from ..workloads import table
@@ -138,7 +140,34 @@ def o18_rollup(spark, sf_dir):
     return l.cube("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
 
 
-QUERIES = {f.__name__: f for f in (w12_exact_pairs, w12_edges, w12_shingle_pairs, w12_shingle_pairs_whole, w13_page_graph, o30_paths, w14_window_degrees, w14_sessions, o15_asof, w16_turn_graph, w16_containment, w11_supply, a13_search_effort, o18_rollup)}
+def w12_quality(spark, sf_dir):
+    """Pairs of similar shingle sets against pairs of equal texts."""
+    d = table(spark, sf_dir, "documents")
+    truth = evaluate.true_pairs(d.where("text is not null").select(F.col("doc_id").alias("x"), F.sha2("text", 256).alias("entity")))
+    q = evaluate.pair_list(w12_shingle_pairs_whole(spark, sf_dir), truth)
+    return q.select("tp", "predicted", "actual", *[F.round(c, 6).alias(c) for c in "prf"])
+
+
+def w15_cosine_topk(spark, sf_dir):
+    """(x, y, s): the five nearest vectors of every vector whose id is divisible by 50."""
+    v = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("y"), F.col("embedding").alias("v"))
+    q = v.where("y % 50 = 0").select(F.col("y").alias("x"), F.col("v").alias("u"))
+    return candidates.nearest(q, v, 5).select("x", "y", F.round("s", 6).alias("s"))
+
+
+def w8_mini(spark, sf_dir):
+    """(x, entity) of five invented product records: two of one product, two spellings of a maker, a missing price, a misleading title."""
+    rows = [(1, "red lamp", "acme", 10.0), (2, "red lamp large", "acme", 10.0), (3, "blue chair", "akme", None), (4, "red chair", "bolt", 55.0), (5, "blue chair", "acme", 20.0)]
+    d = spark.createDataFrame(rows, "rid long, title string, maker string, price double").withColumn("price", F.col("price").cast("string"))
+    g = build.from_spec(d, GraphSpec("product", "rid", {"title": ("title", True), "maker": ("maker", False), "price": ("price", False)}))
+    g = g.with_similarity("product", simgraph.weighted_common_neighbours(g, "product", None, smooth=True))
+    v = g.vertices.where("vtype = 'maker'")
+    alike = v.select(F.col("vid").alias("x"), F.col("label").alias("a")).join(v.select(F.col("vid").alias("y"), F.col("label").alias("b"))).where("x < y")
+    g = g.with_similarity("maker", alike.select("x", "y", S.jaro_winkler(F.col("a"), F.col("b")).alias("s")).where("s > 0.8"))
+    return decode.assign(solve.resolve(g)).where("t = 'product'").select("x", "entity")
+
+
+QUERIES = {f.__name__: f for f in (w12_exact_pairs, w12_edges, w12_shingle_pairs, w12_shingle_pairs_whole, w13_page_graph, o30_paths, w14_window_degrees, w14_sessions, o15_asof, w16_turn_graph, w16_containment, w11_supply, a13_search_effort, o18_rollup, w12_quality, w15_cosine_topk, w8_mini)}
 
 L = r"list_filter(string_split_regex(lower({0}), '[^\p{{L}}]+'), lambda s: length(s) > 0)"
 WS = L.format("text")
@@ -160,5 +189,14 @@ SQL = {
     "w16_turn_graph": f"SELECT conv_id, turn, role, len(list_distinct({WS}))::BIGINT words FROM conversations",
     "w16_containment": f"WITH {_sh('a', 'documents', 'doc_id', 8)}, {_sh('b', 'benchmark', 'item_id', 8)} SELECT doc_id, item_id, count(*) common FROM a JOIN b USING (s) GROUP BY 1, 2",
     "w11_supply": "WITH n AS (SELECT l_suppkey, p_brand, count(*) n FROM lineitem JOIN part ON p_partkey = l_partkey GROUP BY 1, 2) SELECT l_suppkey, p_brand, n, row_number() OVER (PARTITION BY l_suppkey ORDER BY n DESC, p_brand) r FROM n QUALIFY r <= 3",
+    "w15_cosine_topk": "WITH p AS (SELECT a.vec_id x, b.vec_id y, list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) s FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 50 = 0) SELECT x, y, round(s, 6) s FROM p QUALIFY row_number() OVER (PARTITION BY x ORDER BY s DESC, y) <= 5",
+    "o30_paths": r"SELECT page_id, regexp_replace(regexp_replace(regexp_extract(url, '^[a-zA-Z]+://[^/?#]+([^?#]*)', 1), '\.html?$', ''), '/+$', '') AS path, regexp_matches(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script[^>]*>.*?</script>', ' ', 'g'), '(?is)<style[^>]*>.*?</style>', ' ', 'g'), '<[^>]*>', ' ', 'g'), '\S') has_text FROM pages",
+    "a13_search_effort": """WITH n AS (SELECT (SELECT count(*) FROM customer)::DOUBLE a, (SELECT count(*) FROM nation)::DOUBLE b, (SELECT count(*) FROM region)::DOUBLE c)
+SELECT 'removal' AS method, a + b + c examined FROM n UNION ALL SELECT 'splitting', a + b + c FROM n UNION ALL SELECT 'merging', a * a + b * b + c * c FROM n
+UNION ALL SELECT 'merging_heap', round(a * log2(greatest(a, 2)) + b * log2(greatest(b, 2)) + c * log2(greatest(c, 2)), 3) FROM n UNION ALL SELECT 'enumeration', a * b * c FROM n""",
+    "w12_quality": f"""WITH {_sh('t', 'documents', 'doc_id', 3)}, n AS (SELECT doc_id, count(*) n FROM t GROUP BY 1), p AS (SELECT a.doc_id x, b.doc_id y, count(*) c FROM t a JOIN t b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2),
+f AS (SELECT x, y FROM p JOIN n a ON a.doc_id = x JOIN n b ON b.doc_id = y WHERE c / (a.n + b.n - c) >= 0.5), tr AS (SELECT a.doc_id x, b.doc_id y FROM documents a JOIN documents b ON a.text = b.text AND a.doc_id < b.doc_id),
+q AS (SELECT (SELECT count(*) FROM f JOIN tr USING (x, y)) tp, (SELECT count(*) FROM f) predicted, (SELECT count(*) FROM tr) actual), pr AS (SELECT *, CASE WHEN predicted > 0 THEN tp / predicted ELSE 0 END p, CASE WHEN actual > 0 THEN tp / actual ELSE 0 END r FROM q)
+SELECT tp, predicted, actual, round(p, 6) p, round(r, 6) r, round(CASE WHEN p + r > 0 THEN 2 * p * r / (p + r) ELSE 0 END, 6) f FROM pr""",
     "o18_rollup": "SELECT l_returnflag, l_linestatus, count(*) n, round(sum(l_quantity), 2) quantity FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)",
 }

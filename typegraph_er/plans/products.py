@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..baselines import matchers, matchmerge, mdl
 from ..functions import similarity as S
 from ..functions.text import words
-from ..model import GraphSpec, SolveConfig, TypedGraph
+from ..model import GraphSpec, TypedGraph, user_similarity
 from ..operators import build, candidates, costs, decode, evaluate, simgraph, solve, tuning
 from ..operators.components import components
 from ..operators.scratch import cut
@@ -102,7 +102,8 @@ def w4_quality_pairs(spark, sf_dir):
     return out
 
 
-COARSE = [{"w_name": a / 2, "w_price": b / 2, "w_description": c / 2, "cut": d / 5} for a in (1, 2) for b in (0, 1) for c in (0, 1, 2) for d in (1, 2, 3, 4)]
+STEPS = tuning.steps(0, 1, 0.2)
+COARSE = [{"w_name": a, "w_price": b, "w_description": c, "cut": d} for a in STEPS for b in STEPS for c in STEPS for d in STEPS if a or b or c]
 
 
 def w7_grid_coarse(spark, sf_dir):
@@ -271,7 +272,51 @@ def o24_true_components(spark, sf_dir) -> DataFrame:
     return components(_truth(offers(spark, sf_dir)), "x", "y")
 
 
-QUERIES = {f.__name__: f for f in (w1_offers, w1_edges, w1_stats, m18_weighted_neighbours, m19_neighbour_count, m29_sparsify, o40_degree_cap, s_scores, b1_conjunctive, b4_weighted, b9_pairwise, w4_quality_pairs, w7_grid_coarse, w7_grid_fine, a12_blocking, w17_null_sweep, w5_sizes, w6_density, m15_entities, w4_quality_graph, b7_match_merge, b8_mdl, a11_start_bits, w10_counts, w11_cooccurrence, m4_from_spec, m5_triples, o24_true_components)}
+def s_more_scores(spark, sf_dir) -> DataFrame:
+    """4-gram Jaccard, normalised Levenshtein of titles, and a user's similarity of prices, for candidate pairs."""
+    r = offers(spark, sf_dir).select("rid", "title", "price")
+    a = r.select(F.col("rid").alias("x"), F.col("title").alias("a"), F.col("price").alias("p"))
+    b = r.select(F.col("rid").alias("y"), F.col("title").alias("b"), F.col("price").alias("q"))
+    near = user_similarity(lambda p, q: 1 / (1 + (p - q).abs()))
+    d = candidate_pairs(offers(spark, sf_dir)).join(a, "x").join(b, "y")
+    return d.select("x", "y", F.round(S.qgram(F.col("a"), F.col("b"), 4, "jaccard"), 6).alias("fourgram"), F.round(S.edit(F.col("a"), F.col("b")), 6).alias("edit"), F.round(F.when(F.col("p").isNotNull() & F.col("q").isNotNull(), near(F.col("p"), F.col("q"))), 6).alias("mine"))
+
+
+def o13_price_band(spark, sf_dir) -> DataFrame:
+    r = offers(spark, sf_dir).select(F.col("rid").alias("x"), "price")
+    return candidates.price_band(r, 0.25)
+
+
+def o21_curve(spark, sf_dir) -> DataFrame:
+    """Precision, recall and F of a cut at each title score."""
+    r = offers(spark, sf_dir)
+    d = scored(r, candidate_pairs(r)).select("x", "y", F.round("name", 3).alias("s"))
+    return evaluate.curve(d, _truth(r)).select("s", *[F.round(c, 6).alias(c) for c in "prf"])
+
+
+def o23_compare(spark, sf_dir) -> DataFrame:
+    """Pairs that both product matchers find, and each alone."""
+    r = offers(spark, sf_dir)
+    d = cut(scored(r, candidate_pairs(r)))
+    return evaluate.compare(matchers.match(d, matchers.PRODUCT), matchers.match(d, matchers.PRODUCT_WEIGHTED))
+
+
+def o39_prefix(spark, sf_dir) -> DataFrame:
+    """(x, y): offers of a word Jaccard of at least 0.6, candidates by the prefix filter, without a cap on words."""
+    t = cut(workloads.offer_words(offers(spark, sf_dir)).select(F.col("rid").alias("x"), F.col("word").alias("token")))
+    sets = t.groupBy("x").agg(F.collect_set("token").alias("a"))
+    p = candidates.prefix(t, 0.6).join(sets, "x").join(sets.select(F.col("x").alias("y"), F.col("a").alias("b")), "y")
+    return p.where(S.jaccard(F.col("a"), F.col("b")) >= 0.6).select("x", "y")
+
+
+def b14_evolved(spark, sf_dir) -> DataFrame:
+    """The configuration that the genetic search ends with."""
+    r = offers(spark, sf_dir)
+    best = tuning.evolve(cut(scored(r, candidate_pairs(r))), cut(_truth(r)), ["name", "description"], generations=3)
+    return spark.createDataFrame([(best["w_name"], best["w_description"], best["cut"], best["f"])], "w_name double, w_description double, cut double, f double")
+
+
+QUERIES = {f.__name__: f for f in (s_more_scores, o13_price_band, o21_curve, o23_compare, o39_prefix, b14_evolved, w1_offers, w1_edges, w1_stats, m18_weighted_neighbours, m19_neighbour_count, m29_sparsify, o40_degree_cap, s_scores, b1_conjunctive, b4_weighted, b9_pairwise, w4_quality_pairs, w7_grid_coarse, w7_grid_fine, a12_blocking, w17_null_sweep, w5_sizes, w6_density, m15_entities, w4_quality_graph, b7_match_merge, b8_mdl, a11_start_bits, w10_counts, w11_cooccurrence, m4_from_spec, m5_triples, o24_true_components)}
 
 LETTERS = r"list_filter(string_split_regex(lower(text), '[^\p{L}]+'), lambda s: length(s) > 0)"
 ID = "('0x' || substr(md5({0}), 1, 15))::BIGINT"
@@ -327,6 +372,19 @@ def _sizes(k: int) -> str:
     return f"SELECT {k} tenths, count(DISTINCT x) + count(DISTINCT y) vertices, count(*) edges FROM edges WHERE (x // 2) % 10 < {k}"
 
 
+def _graded(name: str, grid: str) -> str:
+    """CTE name: quality of every configuration of a grid over name and description."""
+    return f"""{name}_h AS (SELECT s.*, t.x IS NOT NULL hit FROM scored s LEFT JOIN truth t ON t.x = s.x AND t.y = s.y),
+{name}_c AS (SELECT w_name, w_description, cut, count(*) FILTER (WHERE ok AND hit) tp, count(*) FILTER (WHERE ok) predicted FROM (SELECT *, w_name * name + w_description * coalesce(description, 0) > cut * (w_name + w_description) ok FROM {name}_h, {grid}) GROUP BY 1, 2, 3),
+{name}_r AS (SELECT *, CASE WHEN predicted > 0 THEN tp / predicted ELSE 0 END p, tp / (SELECT count(*) FROM truth) r FROM {name}_c),
+{name} AS MATERIALIZED (SELECT *, CASE WHEN p + r > 0 THEN 2 * p * r / (p + r) ELSE 0 END f FROM {name}_r)"""
+
+
+def _thinned(sims: str, top: int) -> str:
+    """Number of similarities left when each vertex keeps its best, made symmetric."""
+    return f"SELECT count(*) FROM (SELECT x, y FROM (SELECT * FROM {sims} QUALIFY row_number() OVER (PARTITION BY x ORDER BY s DESC, y) <= {top}) UNION SELECT y, x FROM (SELECT * FROM {sims} QUALIFY row_number() OVER (PARTITION BY x ORDER BY s DESC, y) <= {top}))"
+
+
 _GRID = ", ".join(f"({c['w_name']}::DOUBLE, {c['w_price']}::DOUBLE, {c['w_description']}::DOUBLE, {c['cut']}::DOUBLE)" for c in COARSE)
 _M4 = """SELECT 'product' t, 'title' u, count(*) edges, count(DISTINCT rid) n, count(DISTINCT w) m FROM (SELECT DISTINCT rid, unnest(list_filter(string_split_regex(lower(title), ' +'), lambda s: s <> '')) w FROM offers)
 UNION ALL SELECT 'product', 'maker', count(*), count(DISTINCT rid), count(DISTINCT manufacturer) FROM offers WHERE manufacturer IS NOT NULL
@@ -349,10 +407,32 @@ SQL = {
 h AS (SELECT s.*, t.x IS NOT NULL hit FROM scored s LEFT JOIN truth t ON t.x = s.x AND t.y = s.y),
 q AS (SELECT w_name, w_price, w_description, cut, count(*) FILTER (WHERE ok AND hit) tp, count(*) FILTER (WHERE ok) predicted FROM (SELECT *, w_name * name + w_price * coalesce(price, 0) + w_description * coalesce(description, 0) > cut * (w_name + w_price + w_description) ok FROM h, grid) GROUP BY 1, 2, 3, 4)
 SELECT w_name, w_price, w_description, cut, tp, predicted, round(CASE WHEN tp > 0 THEN 2.0 * tp / (predicted + (SELECT count(*) FROM truth)) ELSE 0 END, 6) f FROM q""",
+    "w7_grid_fine": f"""{WP}, one(a) AS (SELECT unnest({STEPS}::DOUBLE[])), grid AS (SELECT n.a w_name, d.a w_description, c.a cut FROM one n, one d, one c WHERE n.a > 0 OR d.a > 0),
+{_graded('coarse', 'grid')}, best AS (SELECT * FROM coarse ORDER BY f DESC, w_name, w_description, cut LIMIT 1), off(i) AS (SELECT unnest(range(-5, 6))),
+near AS (SELECT DISTINCT greatest(0.0, round(w_name + a.i * 0.01::DOUBLE, 6)) w_name, greatest(0.0, round(w_description + b.i * 0.01::DOUBLE, 6)) w_description, greatest(0.0, round(cut + c.i * 0.01::DOUBLE, 6)) cut FROM best, off a, off b, off c),
+{_graded('fine', 'near')} SELECT w_name, w_description, cut, tp, predicted, round(f, 6) f FROM fine WHERE w_name > 0 OR w_description > 0""",
+    "w6_density": f"""{WP}{DEG}, sg AS (SELECT a.x, b.x y, sum(1 / ln(a.d)) s FROM pth a JOIN pth b ON a.z = b.z AND a.x <> b.x WHERE a.d > 1 GROUP BY 1, 2),
+ss AS (SELECT x, y, name s FROM scored WHERE name > 0.5 UNION ALL SELECT y, x, name FROM scored WHERE name > 0.5),
+lab AS (SELECT DISTINCT word, {ID.format('word')} id FROM wd),
+del AS (SELECT id, word, unnest(list_distinct(list_concat([word], list_transform(range(1, length(word) + 1), lambda i: substr(word, 1, i - 1) || substr(word, i + 1))))) k FROM lab WHERE length(word) >= 4),
+cw AS (SELECT DISTINCT a.id x, b.id y, a.word a, b.word b FROM del a JOIN del b ON a.k = b.k AND a.id < b.id),
+jw AS (SELECT x, y, CASE WHEN jaro_similarity(a, b) > 0.7 THEN jaro_winkler_similarity(a, b) ELSE jaro_similarity(a, b) END s FROM cw), jc AS (SELECT * FROM jw WHERE s >= 0.93),
+sw AS (SELECT x, y, s FROM jc UNION ALL SELECT y, x, s FROM jc),
+n AS (SELECT (SELECT count(DISTINCT x) FROM edges) a, (SELECT count(DISTINCT y) FROM edges) b),
+k(variant, t, nnz, n) AS (SELECT 'graph', 'product', ({_thinned('sg', 3)}), a FROM n UNION ALL SELECT 'graph', 'word', 0, b FROM n
+  UNION ALL SELECT 'string', 'product', ({_thinned('ss', 3)}), a FROM n UNION ALL SELECT 'string', 'word', ({_thinned('sw', 1)}), b FROM n)
+SELECT variant, t, nnz, round(nnz / (n * (n - 1)), 8) share FROM k""",
     "a12_blocking": f"{WP}, c AS (SELECT count(*) n FROM offers), q AS (SELECT count(*) p, count(*) FILTER (WHERE (x, y) IN (SELECT (x, y) FROM truth)) tp FROM pairs) SELECT round(1 - p / (n * (n - 1) / 2), 6) reduction, round(tp / (SELECT count(*) FROM truth), 6) kept FROM q, c",
     "w17_null_sweep": " UNION ALL ".join(
         f"(WITH {offers_sql(_nulls(r))}{PAIRS} {_quality('conjunctive', CONJ, f'{r} rate, ', 'tp, predicted, round(f, 6) f')} UNION ALL {_quality('weighted', WGT, f'{r} rate, ', 'tp, predicted, round(f, 6) f')})" for r in (0, 25, 50, 90)
     ),
+    "s_more_scores": f"""{WP}, g4 AS (SELECT rid, title, price, list_distinct(list_transform(range(1, length(title) + 4), lambda i: substr('###' || lower(title) || '$$$', i, 4))) g FROM offers)
+SELECT x, y, round(len(list_intersect(a.g, b.g)) / len(list_distinct(list_concat(a.g, b.g))), 6) fourgram, round(1 - levenshtein(a.title, b.title) / greatest(length(a.title), length(b.title)), 6) edit, round(1 / (1 + abs(a.price - b.price)), 6) mine FROM pairs JOIN g4 a ON a.rid = x JOIN g4 b ON b.rid = y""",
+    "o13_price_band": f"{W} SELECT a.rid x, b.rid y FROM offers a JOIN offers b ON a.rid < b.rid AND abs(a.price - b.price) <= 0.25",
+    "o21_curve": f"""{WP}, c AS (SELECT round(name, 3) s, count(*) n, count(t.x) h FROM scored c LEFT JOIN truth t ON t.x = c.x AND t.y = c.y GROUP BY 1), k AS (SELECT s, sum(h) OVER (ORDER BY s DESC) tp, sum(n) OVER (ORDER BY s DESC) predicted FROM c),
+q AS (SELECT s, tp / predicted p, tp / (SELECT count(*) FROM truth) r FROM k) SELECT s, round(p, 6) p, round(r, 6) r, round(CASE WHEN p + r > 0 THEN 2 * p * r / (p + r) ELSE 0 END, 6) f FROM q""",
+    "o23_compare": f"{WP}, a AS ({CONJ}), b AS ({WGT}) SELECT 'both' side, (SELECT count(*) FROM a JOIN b USING (x, y)) pairs UNION ALL SELECT 'first', (SELECT count(*) FROM a ANTI JOIN b USING (x, y)) UNION ALL SELECT 'second', (SELECT count(*) FROM b ANTI JOIN a USING (x, y))",
+    "o39_prefix": f"{W}, n AS (SELECT rid, count(*) n FROM wd GROUP BY 1), c AS (SELECT a.rid x, b.rid y, count(*) c FROM wd a JOIN wd b ON a.word = b.word AND a.rid < b.rid GROUP BY 1, 2) SELECT x, y FROM c JOIN n a ON a.rid = x JOIN n b ON b.rid = y WHERE c / (a.n + b.n - c) >= 0.6",
     "w5_sizes": f"{W} " + " UNION ALL ".join(_sizes(k) for k in (2, 4, 6, 8, 10)),
     "a11_start_bits": f"""{W}, one AS (SELECT count(*) bits FROM edges), size AS (SELECT entity, count(*) s FROM offers GROUP BY 1),
 tr AS (SELECT entity, y, count(*) n, any_value(s) s FROM edges JOIN offers ON rid = x JOIN size USING (entity) GROUP BY 1, 2)
