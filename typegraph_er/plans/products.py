@@ -8,13 +8,15 @@ from pyspark.sql import functions as F
 from ..baselines import matchers, matchmerge, mdl
 from ..functions import similarity as S
 from ..functions.text import words
-from ..model import GraphSpec, TypedGraph, user_similarity
+from ..model import GraphSpec, SolveConfig, TypedGraph, user_similarity
 from ..operators import build, candidates, costs, decode, evaluate, simgraph, solve, tuning
 from ..operators.components import components
 from ..operators.scratch import cut
 from .. import workloads
 
 CAP = 50
+#: The registered solves end after so many rounds and sweeps at most, twenty sweeps in all; SolveConfig() goes on to 180.
+ROUNDS = SolveConfig(outer=4, inner=5)
 
 
 def offers(spark, sf_dir) -> DataFrame:
@@ -178,8 +180,8 @@ def w6_density(spark, sf_dir):
 
 
 def m15_entities(spark, sf_dir) -> DataFrame:
-    """(t, x, entity) of the method with common neighbours, solved to its end in blocks of similar products with their words."""
-    return decode.assign(solve.resolve(graph_with_sims(offers(spark, sf_dir), "graph")))
+    """(t, x, entity) of the method with common neighbours, solved in blocks of similar products with their words."""
+    return decode.assign(solve.resolve(graph_with_sims(offers(spark, sf_dir), "graph"), ROUNDS))
 
 
 def quality_rows(found: dict[str, DataFrame], truth: DataFrame, scope: str) -> DataFrame:
@@ -198,8 +200,8 @@ def w4_quality_graph(spark, sf_dir) -> DataFrame:
     t = cut(r.select(F.lit("product").alias("t"), F.col("rid").alias("x"), "entity", "source"))
     g = workloads.offers_graph(r)
     found = {
-        "TGS-graph": decode.assign(solve.resolve(graph_with_sims(r, "graph"))),
-        "TGS-string": decode.assign(solve.resolve(graph_with_sims(r, "string"))),
+        "TGS-graph": decode.assign(solve.resolve(graph_with_sims(r, "graph"), ROUNDS)),
+        "TGS-string": decode.assign(solve.resolve(graph_with_sims(r, "string"), ROUNDS)),
         "MDL": mdl.summarize(cut(g.edges), cut(g.vertices), max_degree=CAP),
         "match-merge": match_merge(r).select(F.lit("product").alias("t"), "x", "entity"),
     }
