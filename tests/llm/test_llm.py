@@ -339,6 +339,13 @@ def test_template_comes_from_all_distinct_pages(spark):
     assert {k: t for k, t in got.items() if t.replace("\nClosed for repairs", "") != want[k]} == {}
 
 
+def test_deeply_nested_pages(spark):
+    deep = lambda word: "<html><body>" + "<div>" * 10_000 + "<p>far down</p>" + "</div>" * 10_000 + f"<article><p>{word} story</p></article></body></html>"
+    rows = [(i, f"http://deep.org/{i}", deep(w)) for i, w in enumerate(("first", "second", "third"))] + [(9, "http://alone.org/", "<b>" * 10_000 + "bold")]
+    got = {r.page_id: r.text for r in pages.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {0: "first story", 1: "second story", 2: "third story", 9: "bold"}
+
+
 def test_simple_tree_matching():
     a, b = pages.parse("<div><p>x</p><ul><li>1</li><li>2</li></ul></div>"), pages.parse("<div><ul><li>1</li></ul><p>x</p></div>")
     assert pages.match(a, a)[0] == 6 and pages.match(a, b)[0] == 4
