@@ -5,6 +5,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
+from typegraph_er.baselines import mdl
 from typegraph_er.functions import similarity as S
 from typegraph_er.functions.similarity import _jaro
 from typegraph_er.functions.text import normalise_name
@@ -191,3 +192,46 @@ def test_shingle_pairs_of_large_groups(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = others.similar_sets(others.shingle_sets(docs), 0.5).collect()
     assert len(got) == len(want) and {(r.x, r.y): round(r.j, 6) for r in got} == want
+
+
+def test_description_length_rounds_equal_brute_force(spark):
+    rng = random.Random(3)
+    linked = sorted({(x, y) for x in range(9) for y in range(5) if rng.random() < 0.45} | {(0, 1), (1, 1), (0, 2), (1, 2)})
+    e = spark.createDataFrame([("a", x, "b", y, 1.0) for x, y in linked], EDGES)
+    v = spark.createDataFrame([("a", x, "") for x in range(9)] + [("b", y, "") for y in range(5)], "vtype string, vid long, label string")
+    got = {(r.t, r.x): r.entity for r in mdl.summarize(e, v, rounds=2, max_degree=3).collect()}
+
+    both = [(("a", x), ("b", y)) for x, y in linked] + [(("b", y), ("a", x)) for x, y in linked]
+    own = {("a", x): x for x in range(9)} | {("b", y): y for y in range(5)}
+
+    def links(c, members):
+        """Cost of the cluster's links, each other cluster as it is."""
+        n, total = {}, 0
+        for p, q in both:
+            if p[0] == c[0] and own[p] in members:
+                n[q[0], own[q]] = n.get((q[0], own[q]), 0) + 1
+        size = sum(k[0] == c[0] and w in members for k, w in own.items())
+        for (u, d), k in n.items():
+            total += min(k, size * sum(o[0] == u and w == d for o, w in own.items()) - k + 1)
+        return total, set(n)
+
+    for _ in range(2):
+        gains = {}
+        for t in "ab":
+            live = sorted({w for k, w in own.items() if k[0] == t})
+            near = {c: links((t, c), {c}) for c in live}
+            degree = {d: sum(d in near[c][1] for c in live) for d in set().union(*(s for _, s in near.values()))}
+            for c in live:
+                for c2 in live:
+                    if c < c2 and any(degree[d] <= 3 for d in near[c][1] & near[c2][1]):
+                        saved = 1 - links((t, c), {c, c2})[0] / (near[c][0] + near[c2][0])
+                        if saved > 0:
+                            gains[t, c, c2] = saved
+        best = {}
+        for (t, c, c2), s in gains.items():
+            for k in (c, c2):
+                best[t, k] = min(best.get((t, k), (0.0, 0, 0)), (-s, c, c2))
+        for t, c, c2 in gains:
+            if best[t, c][1:] == (c, c2) == best[t, c2][1:]:
+                own = {k: c if k[0] == t and w == c2 else w for k, w in own.items()}
+    assert got == own and len({(t, w) for (t, _), w in got.items()}) < 14
