@@ -339,6 +339,18 @@ def test_template_comes_from_all_distinct_pages(spark):
     assert {k: t for k, t in got.items() if t.replace("\nClosed for repairs", "") != want[k]} == {}
 
 
+def test_slot_comes_from_all_distinct_pages(spark):
+    """The two pages of lowest and highest hash are like no other; the rest decide."""
+    page = lambda i: f"<html><body><div id=a><p>aside {i} of mine</p></div><div id=story><p>{f'tale number {i} ' * 20}</p><p>{f'and more {i * 7} ' * 20}</p></div></body></html>"
+    odd = [f"<html><body><div id=a><p>{f'odd {i} one ' * 3}</p></div></body></html>" for i in range(60)]
+    rows = spark.createDataFrame([(h,) for h in [page(i) for i in range(8)] + odd], "html string").orderBy(F.xxhash64("html")).collect()
+    assert "odd" in rows[0].html and "odd" in rows[-1].html
+    html = [rows[0].html, rows[-1].html] + [page(i) for i in range(8)]
+    got = {r.page_id: r.text for r in pages.main_text(spark.createDataFrame([(i, "http://s.example/", h) for i, h in enumerate(html)], "page_id long, url string, html string")).collect()}
+    for i in range(8):
+        assert got[i + 2] == f"{f'tale number {i} ' * 20}".strip() + "\n" + f"{f'and more {i * 7} ' * 20}".strip()
+
+
 def test_deeply_nested_pages(spark):
     deep = lambda word: "<html><body>" + "<div>" * 10_000 + "<p>far down</p>" + "</div>" * 10_000 + f"<article><p>{word} story</p></article></body></html>"
     rows = [(i, f"http://deep.org/{i}", deep(w)) for i, w in enumerate(("first", "second", "third"))] + [(9, "http://alone.org/", "<b>" * 10_000 + "bold")]

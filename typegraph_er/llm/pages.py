@@ -1,10 +1,11 @@
 """Main text of web pages by wrapper induction.
 
 Text that stands at one path on more than half of a host's distinct pages is its template.
-Two distinct pages, chosen by a hash, are aligned by simple tree matching; the lowest matched
-container that holds nearly all other text is the host's content slot; an article or main part goes first among containers that do. Every
-page of the host then gives the text of that slot, without template text and without what is
-marked as navigation, notices, comments and the like.
+Every distinct page is aligned with another of its host by simple tree matching; the lowest
+matched container that holds nearly all other text of all of them is the host's content slot; an
+article or main part goes first among containers that do. Every page of the host then gives the
+text of that slot, without template text and without what is marked as navigation, notices,
+comments and the like.
 """
 
 from __future__ import annotations
@@ -223,44 +224,66 @@ def match(a: Node, b: Node) -> tuple[int, list[tuple[Node, Node]]]:
     return done[0], pairs
 
 
-def induce(first: str, second: str, template: frozenset[int]) -> str:
-    """Path of the content slot from two pages of a host and the host's template.
+def outline(root: Node) -> tuple[list, ...]:
+    """What alignment needs of a page: (paths, depths, kinds) of its elements in order, (at, texts, sizes) of its blocks.
 
-    The slot is the lowest container, matched in both pages, that holds nine tenths of the text
-    of both that is no template; of those that do, an article or main part goes first. Empty:
-    there is none below the body.
+    kind: 1 a container, 2 an article, 3 a main part, 0 another element. at: the block's place
+    among the elements. texts: fingerprints.
     """
-    a, b = parse(first), parse(second)
-    _, pairs = match(a, b)
-    total, weight, about = 0, {}, {}
-    for page, matched in ((a, {id(p) for p, _ in pairs}), (b, {id(q) for _, q in pairs})):
-        held: dict[int, int] = {}
-        for n, where, text in placed(page):
-            if fingerprint(where, text) not in template:
-                total += len(text)
-                held[id(n)] = held.get(id(n), 0) + len(text)
-        order = [(page, 0, 0)]  # parents before children
-        for n, path, depth in order:
-            order += [(k, below(path, k.name), depth + 1) for k in n.kids if isinstance(k, Node)]
-        for n, path, depth in reversed(order[1:]):
-            own = held.get(id(n), 0)
-            if own:
-                held[id(n.up)] = held.get(id(n.up), 0) + own
-                if id(n) in matched:
-                    weight[path] = weight.get(path, 0) + own
-                    about[path] = (depth, n.tag)
-    holds = sorted((p for p in weight if weight[p] >= 0.9 * total), key=lambda p: about[p][0])
-    inner = [p for p in holds if about[p][1] in CONTAINERS - {"body"}]
-    slot = next((p for tag in ("article", "main") for p in inner if about[p][1] == tag), inner[-1] if inner else None)
-    return "" if slot is None else f"{slot:016x}"
-
-
-def extract(html: str, slot: str | None, template: frozenset[int]) -> str:
+    paths, depths, kinds, place = [], [], [], {}
+    open_ = [(root, 0, 0)]
+    while open_:
+        n, path, depth = open_.pop()
+        place[id(n)] = len(paths)
+        paths.append(path)
+        depths.append(depth)
+        kinds.append({"article": 2, "main": 3}.get(n.tag, int(n.tag in CONTAINERS and n.tag not in ("#", "body"))))
+        open_ += [(k, below(path, k.name), depth + 1) for k in reversed(n.kids) if isinstance(k, Node)]
+    held = placed(root)
+    return paths, depths, kinds, [place[id(n)] for n, _, _ in held], [fingerprint(where, t) for _, where, t in held], [len(t) for _, _, t in held]
+
+
+def aligned(a: dict, b: dict) -> tuple[range | set[int], range | set[int]]:
+    """Places of the elements that simple tree matching pairs off in two outlines (paths, depths)."""
+    if a["paths"] == b["paths"] and a["depths"] == b["depths"]:
+        return range(len(a["paths"])), range(len(b["paths"]))
+    trees = []
+    for page in (a, b):
+        up: list[Node] = []
+        for i, (path, depth) in enumerate(zip(page["paths"], page["depths"])):
+            node = Node(i, path, False, None)
+            if depth:
+                up[depth - 1].kids.append(node)
+            up[depth:] = [node]
+        trees.append(up[0])
+    _, pairs = match(*trees)
+    return {p.tag for p, _ in pairs}, {q.tag for _, q in pairs}
+
+
+def weigh(page: dict, matched: range | set[int], template: frozenset[int], weights: dict[int, list]) -> None:
+    """Add to weights, by path, the text below each matched element that is no template: [text, depth, kind]. The page's whole is at 0."""
+    held = [0] * len(page["paths"])
+    for at, text, size in zip(page["at"], page["texts"], page["sizes"]):
+        if text not in template:
+            held[at] += size
+    line: list[int] = []
+    above = []
+    for i, depth in enumerate(page["depths"]):
+        line[depth:] = [i]
+        above.append(line[depth - 1] if depth else -1)
+    for i in range(len(held) - 1, 0, -1):
+        held[above[i]] += held[i]
+    for i, own in enumerate(held):
+        if own and (i == 0 or page["kinds"][i] and i in matched):
+            weights.setdefault(page["paths"][i], [0, page["depths"][i], page["kinds"][i]])[0] += own
+
+
+def extract(html: str, slot: int | None, template: frozenset[int]) -> str:
     """Main text of one page: of the slot, where the page has it; else of its articles, its main part or its body.
 
     A page whose every text is template keeps that of its slot, articles or main part.
     """
-    root, wanted = parse(html), int(slot, 16) if slot else None
+    root, wanted = parse(html), None if slot is None else slot + (1 << 63)
     found: list[tuple[Node, int]] = []
     articles: list[tuple[Node, int]] = []
     mains: list[tuple[Node, int]] = []
@@ -288,37 +311,77 @@ def extract(html: str, slot: str | None, template: frozenset[int]) -> str:
     return ""
 
 
-def templates(pages: DataFrame, html: str = "html") -> DataFrame:
+def templates(pages: DataFrame, html: str = "html", part: int = 64) -> DataFrame:
     """(host, slot, template) for every host with two distinct pages or more. pages: (host, html).
 
-    Copies of a page count once. A host on which no text is outside the template has none.
+    Copies of a page count once. A host on which no text is outside the template has none. All
+    distinct pages of a host are dealt into parts of about `part` by a hash; in each, the pages
+    form a ring in which each is aligned with both neighbours, like ones side by side. The slot is
+    the lowest container, matched with a neighbour, that holds nine tenths of the text of all pages
+    that is no template; of those that do, an article or main part goes first.
     """
     pages = pages.where(F.expr("host <> ''") & (F.col(html) != "")).select("host", F.xxhash64(html).alias("pick"), F.col(html).alias("h"))
+    lists = {"paths": pa.list_(pa.int64()), "depths": pa.list_(pa.int32()), "kinds": pa.list_(pa.int8()), "at": pa.list_(pa.int32()), "texts": pa.list_(pa.int64()), "sizes": pa.list_(pa.int32())}
+    names = "paths array<long>, depths array<int>, kinds array<byte>, at array<int>, texts array<long>, sizes array<int>"
 
-    def texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("host", pa.string()), ("pick", pa.int64()), ("texts", pa.list_(pa.int64()))])
+    def outlines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        schema = pa.schema([("host", pa.string()), ("pick", pa.int64()), ("shape", pa.int64()), *lists.items()])
         for b in batches:
-            yield batch(schema, b.column(0), b.column(1), [sorted({fingerprint(where, text) for _, where, text in placed(parse(h))}) for h in b.column(2).to_pylist()])
-
-    seen = cut(pages.mapInArrow(texts, "host string, pick long, texts array<long>").dropDuplicates(["host", "pick"]))
-    hosts = cut(seen.groupBy("host").agg(F.count(F.lit(1)).alias("n"), F.min("pick").alias("low"), F.max("pick").alias("high")).where("n >= 2"))
+            rows = []
+            for h in b.column(2).to_pylist():
+                paths, depths, *rest = outline(parse(h))
+                shape = xxhash.xxh3_64_intdigest(repr((paths, depths))) - (1 << 63)
+                rows.append((shape, [p - (1 << 63) for p in paths], depths, *rest))
+            yield batch(schema, b.column(0), b.column(1), *(zip(*rows) if rows else [[]] * 7))
+
+    seen = cut(pages.mapInArrow(outlines, f"host string, pick long, shape long, {names}").dropDuplicates(["host", "pick"]))
+    hosts = cut(seen.groupBy("host").agg(F.count(F.lit(1)).alias("n")).where("n >= 2"))
     few = hosts.count() <= 100_000
-    held = seen.select("host", F.explode("texts").alias("t")).groupBy("host", "t").agg(F.count(F.lit(1)).alias("k"))
-    held = held.join(F.broadcast(hosts) if few else hosts, "host").withColumn("common", F.expr("2 * k > n"))
+    hosts = F.broadcast(hosts) if few else hosts
+    held = seen.select("host", F.explode(F.array_distinct("texts")).alias("t")).groupBy("host", "t").agg(F.count(F.lit(1)).alias("k"))
+    held = held.join(hosts, "host").withColumn("common", F.expr("2 * k > n"))
     held = held.groupBy("host").agg(F.collect_list(F.when(F.col("common"), F.col("t"))).alias("template"), F.bool_and("common").alias("all"))
-    held = held.select("host", F.expr("if(all, cast(array() as array<bigint>), sort_array(template))").alias("template"))
-    picks = hosts.select("host", F.explode(F.array("low", "high")).alias("pick"))
-    chosen = pages.join(F.broadcast(picks) if few else picks, ["host", "pick"]).groupBy("host", "pick").agg(F.min("h").alias("h"))
-    two = chosen.groupBy("host").agg(F.min(F.struct("pick", "h"))["h"].alias("a"), F.max(F.struct("pick", "h"))["h"].alias("b"))
-    two = two.join(held, "host", "left").select("host", "a", "b", "template")
+    held = cut(held.select("host", F.expr("if(all, cast(array() as array<bigint>), sort_array(template))").alias("template")))
+    dealt = seen.join(hosts, "host").withColumn("part", F.expr(f"pmod(pick, greatest(1, n div {part}))")).drop("n")
+    dealt = dealt.join(F.broadcast(held) if few else held, "host", "left").repartition("host", "part").sortWithinPartitions("host", "part", "shape", "pick")
+
+    def rings(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[str, dict[int, list]]]:
+        key, first, last, template, weights = None, None, None, frozenset(), {}
+
+        def close() -> Iterator[tuple[str, dict[int, list]]]:
+            if key:
+                a, b = aligned(last, first)
+                weigh(last, last["matched"].union(a), template, weights)
+                if first is not last:
+                    weigh(first, first["matched"].union(b), template, weights)
+                yield key[0], weights
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("host", pa.string()), ("slot", pa.string()), ("template", pa.list_(pa.int64()))])
         for b in batches:
-            rows = [(h, induce(x, y, frozenset(t or ())), t) for h, x, y, t in zip(*(b.column(i).to_pylist() for i in range(4)))]
-            yield batch(schema, *(zip(*rows) if rows else [[]] * 3))
+            for i, row in enumerate(b.select(["host", "part", *lists]).to_pylist()):
+                row["matched"] = set()
+                if (row["host"], row["part"]) != key:
+                    yield from close()
+                    key, first, template, weights = (row["host"], row["part"]), row, frozenset(b.column("template")[i].as_py() or ()), {}
+                else:
+                    for page, matched in zip((last, row), aligned(last, row)):
+                        page["matched"].update(matched)
+                    if last is not first:
+                        weigh(last, last["matched"], template, weights)
+                last = row
+        yield from close()
 
-    return cut(two.mapInArrow(run, "host string, slot string, template array<long>"))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        schema = pa.schema([("host", pa.string()), ("path", pa.int64()), ("held", pa.int64()), ("depth", pa.int32()), ("kind", pa.int32())])
+        for host, weights in rings(batches):
+            if weights:
+                yield batch(schema, [host] * len(weights), list(weights), *zip(*weights.values()))
+
+    found = dealt.mapInArrow(run, "host string, path long, held long, depth int, kind int")
+    found = cut(found.groupBy("host", "path", "depth", "kind").agg(F.sum("held").alias("held")))
+    total = found.where("depth = 0").select("host", F.col("held").alias("total"))
+    order = F.expr("case kind when 2 then struct(0 as a, depth as b, path as c) when 3 then struct(1 as a, depth as b, path as c) else struct(2 as a, -depth as b, path as c) end")
+    slots = found.where("kind > 0").join(total, "host").where("10 * held >= 9 * total").groupBy("host").agg(F.min_by("path", order).alias("slot"))
+    return cut(held.join(slots, "host", "left").select("host", "slot", "template"))
 
 
 def main_text(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
